@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, sharding, url_filter
+from . import exact_dedup, license_scan, sharding, url_filter
 
 QUERIES = {
+    "op1_license_scan": license_scan.op1_license_scan,
     "op3_sharding": sharding.op3_sharding,
     "op8_url_filter": url_filter.op8_url_filter,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
 
 ORACLE_SQL = {
+    "op1_license_scan": license_scan.OP1_SQL,
     "op8_url_filter": url_filter.OP8_SQL,
     "op10_exact_dedup": exact_dedup.OP10_SQL,
 }
