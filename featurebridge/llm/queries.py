@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, license_scan, sharding, url_filter
+from . import exact_dedup, license_scan, sharding, url_filter, warc_archive
 
 QUERIES = {
     "op1_license_scan": license_scan.op1_license_scan,
     "op3_sharding": sharding.op3_sharding,
+    "op4_warc_archive": warc_archive.op4_warc_archive,
     "op8_url_filter": url_filter.op8_url_filter,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
 
 ORACLE_SQL = {
     "op1_license_scan": license_scan.OP1_SQL,
+    "op4_warc_archive": warc_archive.OP4_SQL,
     "op8_url_filter": url_filter.OP8_SQL,
     "op10_exact_dedup": exact_dedup.OP10_SQL,
 }
