@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, license_scan, packing, sharding, url_filter, warc_archive
+from . import exact_dedup, license_scan, packing, quality, sharding, url_filter, warc_archive
 
 QUERIES = {
     "op1_license_scan": license_scan.op1_license_scan,
     "op3_sharding": sharding.op3_sharding,
     "op4_warc_archive": warc_archive.op4_warc_archive,
     "op5_best_fit_packing": packing.op5_best_fit_packing,
+    "op6_quality": quality.op6_quality,
     "op8_url_filter": url_filter.op8_url_filter,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
