@@ -102,17 +102,24 @@ def sigmoid_fit(margins: np.ndarray, y: np.ndarray, rounds: int = 100) -> tuple[
     """(slope, shift) of a logistic curve through the margins, with smoothed targets, by Newton's method."""
     pos, neg = (y > 0).sum(), (y <= 0).sum()
     target = np.where(y > 0, (pos + 1) / (pos + 2), 1 / (neg + 2))
-    a, b = 1.0, 0.0
+    scale = max(float(np.abs(margins).max()), 1e-12)
+    x = np.stack([margins / scale, np.ones(len(margins))], axis=1)
+
+    def loss(v: np.ndarray) -> float:
+        z = x @ v
+        return float((np.logaddexp(0, z) - target * z).sum()) + 1e-3 * float(v @ v)
+
+    v = np.zeros(2)
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(a * margins + b, -30, 30)))
-        g = np.array([((p - target) * margins).sum(), (p - target).sum()])
-        s = p * (1 - p)
-        hess = np.array([[(s * margins**2).sum() + 1e-6, (s * margins).sum()], [(s * margins).sum(), s.sum() + 1e-6]])
-        step = np.linalg.solve(hess, g)
-        a, b = a - step[0], b - step[1]
-        if np.abs(step).max() < 1e-8:
+        p = 1 / (1 + np.exp(-np.clip(x @ v, -30, 30)))
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 2e-3 * np.eye(2), x.T @ (p - target) + 2e-3 * v)
+        part = 1.0
+        while part > 1e-4 and loss(v - part * step) > loss(v):
+            part /= 2
+        v = v - part * step
+        if part * np.abs(step).max() < 1e-8:
             break
-    return float(max(a, 1e-3)), float(b)
+    return float(max(v[0], 1e-3) / scale), float(v[1])
 
 
 @dataclass

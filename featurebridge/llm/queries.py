@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, license_scan, packing, quality, sharding, url_filter, warc_archive
+from . import exact_dedup, license_scan, packing, quality, sharding, toxicity, url_filter, warc_archive
 
 QUERIES = {
     "op1_license_scan": license_scan.op1_license_scan,
+    "op2_toxicity": toxicity.op2_toxicity,
     "op3_sharding": sharding.op3_sharding,
     "op4_warc_archive": warc_archive.op4_warc_archive,
     "op5_best_fit_packing": packing.op5_best_fit_packing,
