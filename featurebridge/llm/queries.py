@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, license_scan, packing, quality, sharding, toxicity, url_filter, warc_archive
+from . import decontaminate, exact_dedup, license_scan, packing, quality, sharding, toxicity, url_filter, warc_archive
 
 QUERIES = {
     "op1_license_scan": license_scan.op1_license_scan,
@@ -12,6 +12,7 @@ QUERIES = {
     "op5_best_fit_packing": packing.op5_best_fit_packing,
     "op6_quality": quality.op6_quality,
     "op8_url_filter": url_filter.op8_url_filter,
+    "op9_decontaminate": decontaminate.op9_decontaminate,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
 

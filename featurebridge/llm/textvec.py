@@ -46,6 +46,15 @@ def chunks(column: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, int, n
         first = last
 
 
+def fold_case(data: np.ndarray) -> np.ndarray:
+    """UTF-8 bytes with A-Z and the capitals of Latin-1 (two bytes, the first C3) in lower case; no length changes."""
+    low = LOWER[data]
+    if len(low) > 1:
+        capital = (data[:-1] == 0xC3) & (data[1:] >= 0x80) & (data[1:] <= 0x9E) & (data[1:] != 0x97)
+        low[1:][capital] += 32
+    return low
+
+
 def word_spans(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(start, end, text number) of every maximal run of bytes marked ``inside``, never across two texts."""
     if not len(data):

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .labelled import remainder, training_texts
 from .quality import score_texts, sigmoid_fit
-from .textvec import ALNUM, LOWER, mix, span_hashes, word_spans
+from .textvec import ALNUM, fold_case, mix, span_hashes, word_spans
 
 FOLDS, HELD_OUT = 3, 1
 #: Rows that training reads at most.
@@ -42,7 +42,7 @@ class Inputs:
 
     @classmethod
     def of(cls, data: np.ndarray, offsets: np.ndarray) -> Inputs:
-        data = LOWER[data]
+        data = fold_case(data)
         starts, ends, text = word_spans(data, offsets, ALNUM)
         counts = np.bincount(text, minlength=len(offsets) - 1)
         hashes, first, which = np.unique(span_hashes(data, starts, ends), return_index=True, return_inverse=True)
