@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, license_scan, packing, quality, sharding, toxicity, url_filter, warc_archive
+from . import decontaminate, exact_dedup, jaccard, license_scan, packing, quality, sharding, toxicity, url_filter, warc_archive
 
 QUERIES = {
     "op1_license_scan": license_scan.op1_license_scan,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_warc_archive": warc_archive.op4_warc_archive,
     "op5_best_fit_packing": packing.op5_best_fit_packing,
     "op6_quality": quality.op6_quality,
+    "op7_ngram_jaccard": jaccard.op7_ngram_jaccard,
     "op8_url_filter": url_filter.op8_url_filter,
     "op9_decontaminate": decontaminate.op9_decontaminate,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
