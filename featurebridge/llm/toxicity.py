@@ -22,7 +22,7 @@ from .textvec import ALNUM, fold_case, mix, span_hashes, word_spans
 
 FOLDS, HELD_OUT = 3, 1
 #: Rows that training reads at most.
-MOST_TRAINING_ROWS = 6_000
+MOST_TRAINING_ROWS = 4_000
 THRESHOLD = 0.7
 WINDOW, STRIDE = 24, 12
 WORD_BITS, CHAR_BITS, WIDTH, HIDDEN, ATTENTION = 18, 18, 8, 8, 8
@@ -39,6 +39,7 @@ class Inputs:
     sizes: np.ndarray
     which: np.ndarray
     counts: np.ndarray
+    hashes: np.ndarray
 
     @classmethod
     def of(cls, data: np.ndarray, offsets: np.ndarray) -> Inputs:
@@ -62,7 +63,19 @@ class Inputs:
             owners.append(np.repeat(np.arange(len(s)), each))
         grams, owners = np.concatenate(grams), np.concatenate(owners)
         order = np.argsort(owners, kind="stable")
-        return cls((hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32), grams[order], np.bincount(owners, minlength=len(s)), which.astype(np.int64), counts)
+        return cls((hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32), grams[order], np.bincount(owners, minlength=len(s)), which.astype(np.int32), counts, hashes)
+
+    @classmethod
+    def of_texts(cls, texts: list[str], at_once: int = 64) -> Inputs:
+        """The same for a list, a few texts at a time."""
+        parts = [cls.of(*_join(texts[k : k + at_once])) for k in range(0, len(texts), at_once)] or [cls.of(*_join([]))]
+        hashes, first, where = np.unique(np.concatenate([p.hashes for p in parts]), return_index=True, return_inverse=True)
+        sizes = np.concatenate([p.sizes for p in parts])
+        begin = np.cumsum(sizes) - sizes
+        chars = np.concatenate([p.chars for p in parts])[_ragged(begin[first], sizes[first])]
+        shift = np.cumsum([0] + [len(p.hashes) for p in parts])
+        which = np.concatenate([where[shift[k] + p.which] for k, p in enumerate(parts)]).astype(np.int32)
+        return cls(np.concatenate([p.word for p in parts])[first], chars, sizes[first], which, np.concatenate([p.counts for p in parts]), hashes)
 
     def windows(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(word numbers, mask, text number) of all windows; a text without words has one empty window."""
@@ -115,7 +128,11 @@ class Network:
             chars = words.chars[_ragged(begins[picked], sizes)]
         if not len(word):
             return np.zeros((1, 2 * WIDTH), np.float32), (word, chars, sizes)
-        most = np.maximum.reduceat(self.p["char"][chars], np.cumsum(sizes) - sizes, axis=0)
+        most, begin = np.empty((len(word), WIDTH), np.float32), np.cumsum(sizes) - sizes
+        for k in range(0, len(word), 1 << 14):
+            last = min(k + (1 << 14), len(word)) - 1
+            own = self.p["char"][chars[begin[k] : begin[last] + sizes[last]]]
+            most[k : last + 1] = np.maximum.reduceat(own, begin[k : last + 1] - begin[k], axis=0)
         return np.concatenate([self.p["word"][word], most], axis=1), (word, chars, sizes)
 
     def _sweep(self, x: np.ndarray, which: np.ndarray, mask: np.ndarray, u: np.ndarray, order: range, keep: list | None) -> np.ndarray:
@@ -244,24 +261,19 @@ def _distinct(x: np.ndarray) -> np.ndarray:
     return x[np.append(True, x[1:] != x[:-1])] if len(x) else x
 
 
-def _log_ratio(text: np.ndarray, bucket: np.ndarray, bits: int, labels: np.ndarray, prior: float = 10.0) -> np.ndarray:
-    """Log ratio of the shares of toxic and of other texts that hold each bucket, drawn to 0 by ``prior`` texts at the base rate."""
-    pairs = _distinct((text << bits) + bucket)
-    toxic, bucket = labels[pairs >> bits] > 0, pairs & ((1 << bits) - 1)
-    n1, n0 = (np.bincount(bucket[toxic == k], minlength=1 << bits) for k in (True, False))
+def _start_tables(net: Network, words: Inputs, labels: np.ndarray, prior: float = 10.0) -> None:
+    """Put into the first place of each embedding the log ratio of the shares of toxic and of other texts that hold its word or
+    n-gram, drawn to 0 by ``prior`` texts at the base rate."""
+    heads = np.concatenate([[0], np.cumsum(words.counts)])
+    begin = np.cumsum(words.sizes) - words.sizes
+    counts = {"word": np.zeros((2, 1 << WORD_BITS)), "char": np.zeros((2, 1 << CHAR_BITS))}
+    for k, label in enumerate(labels):
+        own = _distinct(words.which[heads[k] : heads[k + 1]])
+        counts["word"][int(label > 0)][_distinct(words.word[own])] += 1
+        counts["char"][int(label > 0)][_distinct(words.chars[_ragged(begin[own], words.sizes[own])])] += 1
     rate = labels.mean()
-    return np.log((n1 + prior * rate) / (n0 + prior * (1 - rate)) * (1 - rate) / rate)
-
-
-def _start_tables(net: Network, words: Inputs, labels: np.ndarray) -> None:
-    """Put log ratios of words and n-grams into the first place of their embeddings."""
-    text = np.repeat(np.arange(len(words.counts)), words.counts)
-    net.p["word"][:, 0] = _log_ratio(text, words.word[words.which].astype(np.int64), WORD_BITS, labels)
-    pairs = _distinct(text * len(words.word) + words.which)  # each distinct word of each text once
-    text, which = pairs // len(words.word), pairs % len(words.word)
-    sizes = words.sizes[which]
-    grams = words.chars[_ragged((np.cumsum(words.sizes) - words.sizes)[which], sizes)]
-    net.p["char"][:, 0] = _log_ratio(np.repeat(text, sizes), grams.astype(np.int64), CHAR_BITS, labels)
+    for name, (n0, n1) in counts.items():
+        net.p[name][:, 0] = np.log((n1 + prior * rate) / (n0 + prior * (1 - rate)) * (1 - rate) / rate)
 
 
 def train(texts: list[str], labels: np.ndarray, rounds: int = 12, seed: int = 11) -> Network:
@@ -278,7 +290,7 @@ def train(texts: list[str], labels: np.ndarray, rounds: int = 12, seed: int = 11
     if labels[fit_on].min() == labels[fit_on].max() or labels[~fit_on].min() == labels[~fit_on].max():
         fit_on[:] = True
     own = labels[fit_on]
-    words = Inputs.of(*_join([t for t, k in zip(texts, fit_on, strict=True) if k]))
+    words = Inputs.of_texts([t for t, k in zip(texts, fit_on, strict=True) if k])
     _start_tables(net, words, own)
     which, mask, text = words.windows()
     begin = np.flatnonzero(np.diff(text, prepend=-1))
@@ -295,7 +307,7 @@ def train(texts: list[str], labels: np.ndarray, rounds: int = 12, seed: int = 11
             adam.rate = 0.01 * (1 - k / rounds) + 0.001
             adam.step(net.gradient(words, which[part], mask[part], own[t].astype(np.float32), (share[t] / len(part)).astype(np.float32), rng))
     held = ~fit_on if not fit_on.all() else fit_on
-    worst = net.worst(Inputs.of(*_join([t for t, k in zip(texts, held, strict=True) if k])))
+    worst = net.worst(Inputs.of_texts([t for t, k in zip(texts, held, strict=True) if k]))
     net.slope, net.shift = sigmoid_fit(worst, np.where(labels[held] > 0, 1.0, -1.0))
     return net
 
