@@ -8,6 +8,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
@@ -56,14 +57,14 @@ def register_table_functions(spark: SparkSession) -> None:
 def lookup_function(values: dict[str, int]):
     """A vectorised lookup of codes, to compare with the built-in expressions; unknown values give NULL."""
 
-    @pandas_udf("long")
+    @pandas_udf(T.LongType())
     def look(v: pd.Series) -> pd.Series:
         return v.map(values).astype("Int64")
 
     return look
 
 
-@pandas_udf("array<string>")
+@pandas_udf(T.ArrayType(T.StringType()))
 def domain_of(v: pd.Series) -> list:
     """An aggregate: the sorted distinct values of a group, NULL left out."""
     return sorted(v.dropna().unique().tolist())
