@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import StructType
 
-from .coordinator import Coordinator, ask
+from .coordinator import Coordinator, ask, own_host
 
 STATS = "producer int, channel int, n_rows long, blocks long, spilled_bytes long"
 
@@ -134,9 +134,9 @@ class ChannelReader(DataSourceReader):
 
     def read(self, partition: InputPartition) -> Iterator[pa.RecordBatch]:
         """Listen, register, take the producer's connection, and read blocks to the end mark; a broken link raises."""
-        with socket.create_server(("127.0.0.1", 0)) as server:
+        with socket.create_server(("", 0)) as server:
             server.settimeout(self.wait_s)
-            ask(self.address, self.wait_s, what="consumer", split=partition.value, host="127.0.0.1", port=server.getsockname()[1])
+            ask(self.address, self.wait_s, what="consumer", split=partition.value, host=own_host(self.address), port=server.getsockname()[1])
             link, _ = server.accept()
         with link, link.makefile("rb") as stream:
             while True:
@@ -218,7 +218,7 @@ def send(df: DataFrame, spec: HandoffSpec = HandoffSpec()) -> tuple[DataFrame, l
             done.set()
 
     done = threading.Event()
-    coordinator = Coordinator(n, m, consume, spec.wait_s)
+    coordinator = Coordinator(n, m, consume, spec.wait_s, spark.conf.get("spark.driver.host"))
     try:
         stats = df.repartition(n).mapInArrow(producer_task(coordinator.address, spec), STATS, barrier=True).collect()
         if not done.wait(spec.wait_s):

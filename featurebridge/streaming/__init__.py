@@ -81,7 +81,10 @@ def recode_stream(rows: DataFrame, code_map: DataFrame, cols: Sequence[str], uns
 
 
 def split_late(spark: SparkSession, rows: DataFrame, late: str = "10 minutes") -> tuple[DataFrame, DataFrame]:
-    """(on time, late) rows of a batch in arrival order of event_id: late is more than ``late`` behind the newest before it."""
+    """(on time, late) rows of a batch in arrival order of event_id: late is more than ``late`` behind the newest before it.
+
+    Arrival is one order over the whole batch, so one task sorts it: for micro-batches, not for tables.
+    """
     seen = F.max("ts").over(Window.orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1))
     told = rows.withColumn("__late", F.coalesce(F.col("ts") < seen - F.expr(f"INTERVAL {late}"), F.lit(False)))
     return told.where("NOT __late").drop("__late"), told.where("__late").drop("__late")
