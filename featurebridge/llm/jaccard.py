@@ -5,9 +5,10 @@ in two neighbours, and so has a bounded number D of shingles that only one of th
 hash into K = D + 1 + slack parts, so two such nodes agree in more than ``slack`` whole parts: equal parts of one band put their
 nodes in one tile.  A passage that many texts share does not make a tile, as a part also holds shingles of the rest of the text.
 
-A tile is not expanded into pairs.  Its members hang on one of them, first within the task that reads the texts, then across
-tasks; those links are checked, and what they join is done.  Only for tiles that still hold different components the pairs
-across components are listed, so that no link between different components goes unseen: the components are exact.
+A tile is not expanded into rows of pairs.  Its members hang on one of them, first within the task that reads the texts, then
+across tasks; those links are checked, and what they join is done.  In tiles that still hold different components all pairs
+across components are compared by size and bitmap inside tasks, in blocks of bounded size, and those that pass are checked too:
+no link between different components goes unseen, so the components are exact.
 Every check compares the sizes, then bounds the overlap by the bits of hashed bitmaps, then intersects the arrays.
 """
 
@@ -27,6 +28,7 @@ from .textvec import LOWER, SPACED, chunks, gram_hashes, mix, span_hashes, word_
 
 BITMAP_WORDS = 16
 _FLUSH = 4_000_000
+BLOCK = 4096
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, n: int) -> list[np.ndarray]:
@@ -228,14 +230,15 @@ def _tiles(texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
 
 
 def _could_link(batch: pa.RecordBatch, num: int, den: int) -> np.ndarray:
-    """Whether sizes, then the bits that only one bitmap has, leave room for the threshold (a_size, a_bits, b_size, b_bits).
-
-    Each bit that one map has alone is at least one shingle that is not shared.
-    """
+    """Whether sizes, then the bits that only one bitmap has, leave room for the threshold (a_size, a_bits, b_size, b_bits)."""
     x, y = (batch.column(f"{c}_size").to_numpy() for c in "ab")
     a, b = (np.frombuffer(b"".join(batch.column(f"{c}_bits").to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS) for c in "ab")
-    most = np.minimum(x - np.bitwise_count(a & ~b).sum(axis=1), y - np.bitwise_count(b & ~a).sum(axis=1))
-    return (np.minimum(x, y) * den >= np.maximum(x, y) * num) & (most * (den + num) >= (x + y) * num)
+    return (np.minimum(x, y) * den >= np.maximum(x, y) * num) & (_overlap_bound(x, a, y, b) * (den + num) >= (x + y) * num)
+
+
+def _overlap_bound(x: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The most shingles that sets of sizes x, y with bitmaps a, b can share: each bit that one has alone is one it does not."""
+    return np.minimum(x - np.bitwise_count(a & ~b).sum(axis=1, dtype=np.int64), y - np.bitwise_count(b & ~a).sum(axis=1, dtype=np.int64))
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
@@ -290,15 +293,48 @@ def _links(texts: DataFrame, nodes: DataFrame, n: int, num: int, den: int) -> Da
     if torn.isEmpty():
         return links
     members = tiles.join(torn, tiles["sig"] == torn["__sig"], "left_semi").select("sig", F.explode(F.array("lead", "member")).alias("node")).distinct()
-    sizes = nodes.select(F.col("node").alias("__node"), "size")
-    members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").join(sizes, F.col("node") == F.col("__node"))
-    members = materialise(members.select("sig", "node", F.coalesce("component", "node").alias("group"), "size"), "torn-members")
-    x, y = members.toDF("sig", "a", "a_group", "a_size"), members.toDF("sig", "b", "b_group", "b_size")
-    rest = x.join(y, "sig").where((F.col("a") < F.col("b")) & (F.col("a_group") != F.col("b_group")) & (F.least("a_size", "b_size") * den >= F.greatest("a_size", "b_size") * num))
-    rest = rest.select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
+    told = nodes.select(F.col("node").alias("__node"), "size", "bits")
+    members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").join(told, F.col("node") == F.col("__node"))
+    members = materialise(members.select("sig", "node", F.coalesce("component", "node").alias("group"), "size", "bits"), "torn-members")
+    rest = _pairs_across(members, num, den).distinct().join(tried, ["a", "b"], "left_anti")
     return links.union(_verified(rest, nodes, texts, n, num, den))
 
 
+def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
+    """(a, b) of one tile and different components that sizes and bitmaps let pass, compared inside tasks.
+
+    Only pairs that pass become rows.  A tile of more than BLOCK members is cut into blocks by a hash of the node, and every two
+    blocks meet in a place of their own, so no task holds more than two blocks of one tile at once.
+    """
+    buckets = 2 * max(8, int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    blocks = members.groupBy("sig").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    dealt = members.join(blocks, "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    place = F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other"))
+    dealt = dealt.select(place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), "node", "group", "size", "bits", F.pmod(place, F.lit(buckets)).alias("bucket"))
+
+    def compare(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values(["place", "node"], kind="stable", ignore_index=True)
+        place, node, group, size, side, inner = (rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner"))
+        bits = np.frombuffer(b"".join(rows["bits"]), np.uint64).reshape(-1, BITMAP_WORDS)
+        last = np.append(np.flatnonzero(place[1:] != place[:-1]), len(place) - 1)
+        after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(place))  # members of the same place that follow
+        found, active, step = [], np.flatnonzero(after > 0), 1
+        while len(active):
+            x, y = active, active + step
+            fit = (group[x] != group[y]) & (inner[x] | (side[x] != side[y])) & (np.minimum(size[x], size[y]) * den >= np.maximum(size[x], size[y]) * num)
+            x, y = x[fit], y[fit]
+            if len(x):
+                good = _overlap_bound(size[x], bits[x], size[y], bits[y]) * (den + num) >= (size[x] + size[y]) * num
+                found.append(np.stack([np.minimum(node[x[good]], node[y[good]]), np.maximum(node[x[good]], node[y[good]])], axis=1))
+            step += 1
+            active = active[after[active] >= step]
+        pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
+        return pd.DataFrame(pairs, columns=["a", "b"])
+
+    return dealt.groupBy("bucket").applyInPandas(compare, "a long, b long")
+
+
 def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
     """``docs`` with one row of each group of near copies, that with the smallest id; rows without words or id all stay."""
     found = linked_components(docs, n, num, den)
