@@ -36,11 +36,13 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def drop_path(spark: SparkSession, path: str) -> None:
-    """Remove a folder of the shared store through Spark's own file system layer."""
-    jvm = spark._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+#: Ids up to which a list of ids is broadcast to a scan; longer ones are joined by shuffle.
+MOST_IDS = 1_000_000
+
+
+def few_ids(ids: DataFrame) -> DataFrame:
+    """``ids``, to be broadcast if a count proves them at most MOST_IDS (eight bytes each), else as they are."""
+    return F.broadcast(ids) if ids.limit(MOST_IDS + 1).count() <= MOST_IDS else ids
 
 
 def _hook(edges: DataFrame) -> DataFrame:

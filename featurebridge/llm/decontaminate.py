@@ -10,7 +10,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import few_ids, materialise
 from .textvec import ALNUM, gram_hashes, span_hashes, word_spans
 from .textvec import chunks as _chunks
 
@@ -156,7 +156,7 @@ def contaminated(docs: DataFrame, items: DataFrame, n: int = SEED_WORDS, thresho
     kept = materialise(rare_seeds(seeds.join(frequency, "seed", "left").fillna(0, ["df"])), "rare-seeds")
     pairs = held.join(F.broadcast(kept.select("seed", "item_id", "place", "words")) if small else kept.select("seed", "item_id", "place", "words"), "seed")
     lists = pairs.groupBy("doc_id", "item_id").agg(F.first("words").alias("words"), F.collect_list(F.struct("seed", "place")).alias("seeds"))
-    return _align(texts, lists, n, threshold)
+    return _align(texts, materialise(lists, "seed-lists"), n, threshold)
 
 
 def _column(df: DataFrame) -> np.ndarray:
@@ -165,6 +165,8 @@ def _column(df: DataFrame) -> np.ndarray:
 
 def _align(texts: DataFrame, lists: DataFrame, n: int, threshold: float) -> DataFrame:
     """Align each item with the windows of its seeds; a document's text is joined to the items it holds seeds of."""
+    wanted = few_ids(lists.select(F.col("doc_id").alias("__wanted")).distinct())
+    texts = texts.join(wanted, texts["doc_id"] == wanted["__wanted"], "left_semi")
     found = texts.join(lists.withColumnRenamed("doc_id", "__doc"), F.col("doc_id") == F.col("__doc")).select("doc_id", "text", "item_id", "words", "seeds")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -223,7 +225,7 @@ def align_item(item: np.ndarray, own: np.ndarray, seeds: dict[int, int], n: int)
 
 def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     """``docs`` without the documents that hold a copy of a test item; all columns stay."""
-    bad = contaminated(docs, items).select(F.col("doc_id").alias("__bad_id")).distinct()
+    bad = few_ids(materialise(contaminated(docs, items).select(F.col("doc_id").alias("__bad_id")).distinct(), "contaminated"))
     return docs.join(bad, docs["doc_id"] == bad["__bad_id"], "left_anti")
 
 

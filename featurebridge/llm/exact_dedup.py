@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import new_path
+from .common import few_ids, materialise, new_path
 
 
 class DigestIndex:
@@ -68,9 +68,10 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def drop_exact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the rows whose text another row with a larger id has; all columns stay."""
-    keep = exact_dedup(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("__kept_id")).distinct()
-    return docs.join(keep, docs[id_col].eqNullSafe(keep["__kept_id"]), "left_semi")
+    """``docs`` without the rows whose text another row with a larger id has; all columns and rows without an id stay."""
+    drop = exact_dedup(docs, id_col, text_col).where("NOT kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__copy_id")).distinct()
+    drop = few_ids(materialise(drop, "copies"))
+    return docs.join(drop, docs[id_col] == drop["__copy_id"], "left_anti")
 
 
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
