@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import connected_components, materialise
+from .common import connected_components, few_ids, materialise
 from .textvec import LOWER, SPACED, chunks, gram_hashes, mix, span_hashes, word_spans
 
 BITMAP_WORDS = 16
@@ -251,7 +251,7 @@ def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, n: int, num:
 
     near = pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(bound, "a long, b long, a_doc long, b_doc long")
     near = materialise(near, "near-pairs")
-    wanted = near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")).distinct()
+    wanted = few_ids(materialise(near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")).distinct(), "wanted"))
 
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -295,7 +295,9 @@ def _links(texts: DataFrame, nodes: DataFrame, n: int, num: int, den: int) -> Da
     members = tiles.join(torn, tiles["sig"] == torn["__sig"], "left_semi").select("sig", F.explode(F.array("lead", "member")).alias("node")).distinct()
     told = nodes.select(F.col("node").alias("__node"), "size", "bits")
     members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").join(told, F.col("node") == F.col("__node"))
-    members = materialise(members.select("sig", "node", F.coalesce("component", "node").alias("group"), "size", "bits"), "torn-members")
+    members = members.select("sig", "node", F.coalesce("component", "node").alias("group"), "size", "bits")
+    own = members.groupBy("node").agg(F.collect_list("sig").alias("sigs"))  # as many as the node has parts at most
+    members = materialise(members.join(own, "node"), "torn-members")
     rest = _pairs_across(members, num, den).distinct().join(tried, ["a", "b"], "left_anti")
     return links.union(_verified(rest, nodes, texts, n, num, den))
 
@@ -303,7 +305,7 @@ def _links(texts: DataFrame, nodes: DataFrame, n: int, num: int, den: int) -> Da
 def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
     """(a, b) of one tile and different components that sizes and bitmaps let pass, compared inside tasks.
 
-    Only pairs that pass become rows.  A tile of more than BLOCK members is cut into blocks by a hash of the node, and every two
+    Only pairs that pass become rows, each in the first of the torn tiles (``sigs``) that hold both.  A tile of more than BLOCK members is cut into blocks by a hash of the node, and every two
     blocks meet in a place of their own, so no task holds more than two blocks of one tile at once.
     """
     buckets = 2 * max(8, int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")))
@@ -311,12 +313,13 @@ def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
     dealt = members.join(blocks, "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     place = F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other"))
-    dealt = dealt.select(place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), "node", "group", "size", "bits", F.pmod(place, F.lit(buckets)).alias("bucket"))
+    dealt = dealt.select(place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), "node", "group", "size", "bits", "sig", "sigs", F.pmod(place, F.lit(buckets)).alias("bucket"))
 
     def compare(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["place", "node"], kind="stable", ignore_index=True)
         place, node, group, size, side, inner = (rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner"))
         bits = np.frombuffer(b"".join(rows["bits"]), np.uint64).reshape(-1, BITMAP_WORDS)
+        sig, sigs = rows["sig"].to_numpy(), rows["sigs"].map(frozenset)
         last = np.append(np.flatnonzero(place[1:] != place[:-1]), len(place) - 1)
         after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(place))  # members of the same place that follow
         found, active, step = [], np.flatnonzero(after > 0), 1
@@ -326,7 +329,9 @@ def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
             x, y = x[fit], y[fit]
             if len(x):
                 good = _overlap_bound(size[x], bits[x], size[y], bits[y]) * (den + num) >= (size[x] + size[y]) * num
-                found.append(np.stack([np.minimum(node[x[good]], node[y[good]]), np.maximum(node[x[good]], node[y[good]])], axis=1))
+                x, y = x[good], y[good]
+                once = np.fromiter((min(sigs[i] & sigs[j]) == sig[i] for i, j in zip(x, y, strict=True)), bool, len(x))
+                found.append(np.stack([np.minimum(node[x[once]], node[y[once]]), np.maximum(node[x[once]], node[y[once]])], axis=1))
             step += 1
             active = active[after[active] >= step]
         pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
@@ -338,7 +343,7 @@ def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
 def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
     """``docs`` with one row of each group of near copies, that with the smallest id; rows without words or id all stay."""
     found = linked_components(docs, n, num, den)
-    drop = found.where("doc_id != component_id").select(F.col("doc_id").alias("__copy_id")).distinct()
+    drop = few_ids(materialise(found.where("doc_id != component_id").select(F.col("doc_id").alias("__copy_id")).distinct(), "copies"))
     return docs.join(drop, docs["doc_id"] == drop["__copy_id"], "left_anti")
 
 
