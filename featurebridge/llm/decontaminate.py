@@ -1,4 +1,4 @@
-"""Benchmark decontamination: rare n-gram seeds join passages to test items, local alignment scores edited copies."""
+"""Benchmark decontamination: n-gram seeds join passages to test items, local alignment scores edited copies."""
 
 from __future__ import annotations
 
@@ -106,20 +106,10 @@ def _seed_hits(data: np.ndarray, offsets: np.ndarray, by_size: dict[int, np.ndar
     return (*(np.concatenate(x) for x in zip(*found, strict=True)), words)
 
 
-def rare_seeds(frequencies: DataFrame, quantile: float = 0.75) -> DataFrame:
-    """The seeds to search with: of each item those whose document frequency is no more than its ``quantile`` (every seed if tied).
-
-    Rarity is told within the item, so an item whose passage is common in the corpus keeps most of its seeds too.
-    """
-    limit = frequencies.groupBy("item_id").agg(F.expr(f"percentile_disc({quantile}) WITHIN GROUP (ORDER BY df)").alias("most"))
-    return frequencies.join(limit, "item_id").where("df <= most").drop("most")
-
-
 def contaminated(docs: DataFrame, items: DataFrame, n: int = SEED_WORDS, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
     """doc_id, item_id, score, start, length of each pair of a document and a test item whose alignment reaches ``threshold``.
 
-    Seeds are the items' n-grams, their document frequency is counted over all documents, and of each item the rarer three
-    quarters search.  Around the seeds of an item in a document, in whole texts, windows as long as the item with half of it on
+    Seeds are the items' n-grams, and every one of them searches.  Around the seeds of an item in a document, in whole texts, windows as long as the item with half of it on
     each side are aligned locally, word by word (match 1, else -0.5); the score is the best one divided by the item's words.
     start and length give the window in words.  The seeds go to the documents as a broadcast while the items are under
     MOST_BROADCAST bytes in all, else both sides are joined by seed.
@@ -152,9 +142,7 @@ def contaminated(docs: DataFrame, items: DataFrame, n: int = SEED_WORDS, thresho
     held = texts.mapInArrow(hits, "doc_id long, seed long")
     held = held.join(seeds.select("seed").distinct(), "seed", "left_semi") if probe is None else held
     held = materialise(held, "seed-hits")
-    frequency = held.groupBy("seed").agg(F.count_distinct("doc_id").alias("df"))
-    kept = materialise(rare_seeds(seeds.join(frequency, "seed", "left").fillna(0, ["df"])), "rare-seeds")
-    pairs = held.join(F.broadcast(kept.select("seed", "item_id", "place", "words")) if small else kept.select("seed", "item_id", "place", "words"), "seed")
+    pairs = held.join(F.broadcast(seeds) if small else seeds, "seed")
     lists = pairs.groupBy("doc_id", "item_id").agg(F.first("words").alias("words"), F.collect_list(F.struct("seed", "place")).alias("seeds"))
     return _align(texts, materialise(lists, "seed-lists"), n, threshold)
 

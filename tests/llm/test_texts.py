@@ -372,6 +372,20 @@ def test_decontamination(spark, monkeypatch, broadcast):
         assert decontaminate.contaminated(docs, bench.limit(0)).count() == 0 == decontaminate.contaminated(docs.limit(0), bench).count()
 
 
+@pytest.mark.parametrize("broadcast", [True, False])
+def test_decontamination_of_edited_copies_only(spark, monkeypatch, broadcast):
+    """No exact copy stands anywhere, and a quarter or fewer of the seeds survive the edits."""
+    monkeypatch.setattr(decontaminate, "MOST_BROADCAST", 1 << 20 if broadcast else 0)
+    items = [[f"i{k}w{j}" for j in range(40)] for k in range(2)]
+    replaced = [w if j % 6 else f"new{j}" for j, w in enumerate(items[0], 1)]
+    inserted = [x for j, w in enumerate(items[1], 1) for x in ([w, f"more{j}"] if j in (5, 10, 15, 20, 25, 30, 35) else [w])]
+    bench = spark.createDataFrame([(k, " ".join(w)) for k, w in enumerate(items)], "item_id long, text string")
+    docs = frame(spark, [" ".join(["before"] * 30 + x + ["after"] * 30) for x in (replaced, inserted)])
+    got = {(r.doc_id, r.item_id): r.score for r in decontaminate.contaminated(docs, bench).collect()}
+    assert set(got) == {(0, 0), (1, 1)}
+    assert got[0, 0] == pytest.approx((34 - 6 * 0.5) / 40) and got[1, 1] == pytest.approx((40 - 7 * 0.5) / 40)
+
+
 # shared parts
 
 
