@@ -1,12 +1,14 @@
-"""Benchmark decontamination: n-gram seeds join passages to test items, local alignment scores edited copies."""
+"""Benchmark decontamination: counted n-gram seeds bring passages to test items, local alignment scores edited copies."""
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,9 +16,13 @@ from .common import few_ids, materialise
 from .textvec import ALNUM, gram_hashes, span_hashes, word_spans
 from .textvec import chunks as _chunks
 
+#: Longest seed; the threshold mostly asks for shorter ones.
 SEED_WORDS = 5
-#: Bytes of test items up to which seeds and items are broadcast; more are joined by shuffles.
+#: Bytes of test items and their seeds that are broadcast at once.
 MOST_BROADCAST = 32 << 20
+#: Rows of seeds found, and cells of windows, that a task holds at once.
+MOST_HITS, MOST_CELLS = 1 << 21, 1 << 20
+FOUND = "doc_id long, item_id long, score double, start long, length long"
 MATCH, MISS, GAP = 1.0, -0.5, -0.5
 THRESHOLD = 0.6
 
@@ -57,158 +63,184 @@ def _texts(df: DataFrame, id_col: str, text_col: str, name: str) -> DataFrame:
     return df.select(F.col(id_col).cast("long").alias(name), F.col(text_col).cast("string").alias("text"))
 
 
-def item_seeds(items: DataFrame, n: int, id_col: str, text_col: str) -> DataFrame:
-    """(item_id, seed, place, words): the n-grams of every item with at least one word and the item's word hashes.
+def seed_need(size: int, n: int = SEED_WORDS, threshold: float = THRESHOLD) -> tuple[int, int, int]:
+    """(k, need, span) for an item of ``size`` words: what every alignment that reaches ``threshold`` holds.
 
-    An item of fewer than n words has its whole sequence as its only seed.
+    With m equal words it can afford (m - threshold * size) / 0.5 edits, each of which breaks at most one run of equal words, so
+    m - (k - 1) * (edits + 1) different k-grams of the item stand in line in it, and it covers m + edits words of the document at
+    most.  k is the longest gram, of up to ``n`` words, of which at least one is certain; single words always are.
     """
+    dear = min(-MISS, -GAP)
+    matches = range(max(1, math.ceil(threshold * size - 1e-9)), size + 1)
+    edits = [math.floor((m - threshold * size) / dear + 1e-9) for m in matches]
+    span = max((m + e for m, e in zip(matches, edits, strict=True)), default=size)
+    for k in range(min(n, size), 0, -1):
+        need = min((m - (k - 1) * (e + 1) for m, e in zip(matches, edits, strict=True)), default=1)
+        if need >= 1:
+            return k, need, span
+    return 1, 1, span
+
+
+class ItemIndex:
+    """Test items as arrays: their words, and for each gram length the sorted seeds with the items and places they stand at."""
+
+    def __init__(self, rows: pa.Table, n: int, threshold: float):
+        self.ids = rows["item_id"].to_numpy()
+        self.words = [np.frombuffer(w.as_py(), np.uint64) for w in rows["words"]]
+        self.size = np.array([len(w) for w in self.words], np.int64)
+        needs = {x: seed_need(x, n, threshold) for x in set(self.size.tolist())}
+        k, self.need, self.span = (np.array([needs[x][j] for x in self.size.tolist()], np.int64) for j in range(3))
+        self.seeds: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
+        for g in set(k.tolist()):
+            own = np.flatnonzero(k == g)
+            grams, item = gram_hashes(np.concatenate([self.words[i] for i in own]), np.repeat(own, self.size[own]), g)
+            place = np.arange(len(item)) - np.searchsorted(item, item)
+            order = np.argsort(grams, kind="stable")
+            keys, first = np.unique(grams[order], return_index=True)
+            self.seeds[g] = keys, np.append(first, len(order)), item[order], place[order]
+
+    def hits(self, words: np.ndarray, text: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+        """(text, item, place in text, place in item) of seeds in the texts, in parts of whole texts of about MOST_HITS rows."""
+        head = np.searchsorted(text, np.arange(text[-1] + 1 if len(text) else 0))
+        for g, (keys, first, item, place) in self.seeds.items():
+            grams, owner = gram_hashes(words, text, g)
+            if not len(grams):
+                continue
+            spot = np.flatnonzero(text[: len(words) - g + 1] == text[g - 1 :])
+            near = np.zeros(1 << 16, bool)
+            near[keys >> np.uint64(48)] = True
+            hit = np.flatnonzero(near[grams >> np.uint64(48)])
+            at = np.minimum(np.searchsorted(keys, grams[hit]), len(keys) - 1)
+            same = keys[at] == grams[hit]
+            hit, at = hit[same], at[same]
+            many = first[at + 1] - first[at]
+            total = np.cumsum(many)
+            begin = 0
+            while begin < len(hit):
+                stop = max(begin + 1, int(np.searchsorted(total, total[begin] - many[begin] + MOST_HITS, "right")))
+                if stop < len(hit):  # back to the start of a text, or on to its end where it began this part
+                    stop = int(np.searchsorted(owner[hit], owner[hit[stop]]))
+                    stop = stop if stop > begin else int(np.searchsorted(owner[hit], owner[hit[begin]], "right"))
+                own, m = slice(begin, stop), many[begin:stop]
+                row = np.repeat(first[at[own]] - (np.cumsum(m) - m), m) + np.arange(m.sum())
+                t = np.repeat(owner[hit[own]], m)
+                yield t, item[row], np.repeat(spot[hit[own]], m) - head[t], place[row]
+                begin = stop
+
+    def candidates(self, words: np.ndarray, text: np.ndarray) -> Iterator[tuple[int, int, np.ndarray]]:
+        """(text, item, begins) of the pairs whose seeds suffice, with the places where windows of the text begin.
+
+        A window begins where the item would begin if the seed stood in line, less the words that an alignment may insert.
+        """
+        for t, item, spot, place in self.hits(words, text):
+            pair = t * len(self.ids) + item
+            order = np.lexsort((place, pair))
+            p, q = pair[order], place[order]
+            fresh = np.ones(len(p), bool)
+            fresh[1:] = (p[1:] != p[:-1]) | (q[1:] != q[:-1])
+            which, first = np.unique(p, return_index=True)
+            enough = np.add.reduceat(fresh, first, dtype=np.int64) >= self.need[which % len(self.ids)] if len(which) else np.zeros(0, bool)
+            keep = np.isin(pair, which[enough])
+            pair, item, spot, place = pair[keep], item[keep], spot[keep], place[keep]
+            order = np.lexsort((spot, pair))
+            pair, item, spot, place = pair[order], item[order], spot[order], place[order]
+            last = np.arange(len(pair)) + self.need[item] - 1
+            inside = np.minimum(last, max(len(pair) - 1, 0))
+            dense = (last < len(pair)) & (pair[inside] == pair) & (spot[inside] - spot < self.span[item])
+            # an alignment may start at any of its seeds, but its first one is dense
+            pair, item, spot, place = pair[dense], item[dense], spot[dense], place[dense]
+            begin = spot - place - (self.span[item] - self.size[item])
+            for which, lo, hi in zip(*_runs(pair), strict=True):
+                yield int(which // len(self.ids)), int(which % len(self.ids)), begin[lo:hi]
+
+    def align(self, i: int, own: np.ndarray, begins: np.ndarray) -> tuple[float, int, int]:
+        """(score, start, length) of the best window of ``own`` for item ``i``.
+
+        Windows hold every alignment that reaches the threshold around their seed: the item's words and, on each side, as many
+        as can be inserted.  Those that begin in the same quarter of an item are tried once, from the first and a quarter longer.
+        """
+        item, slack = self.words[i], int(self.span[i] - self.size[i])
+        grain = max(1, len(item) // 4)
+        begins = np.unique(np.maximum(begins, 0) // grain) * grain
+        width = len(item) + 2 * slack + grain + 2
+        best, part = (0.0, 0, 0), max(1, MOST_CELLS // width)
+        for k in range(0, len(begins), part):
+            at = begins[k : k + part, None] + np.arange(width)
+            windows = np.where(at < len(own), own[np.minimum(at, len(own) - 1)], np.uint64(0))
+            score, _ = local_alignment(item, windows)
+            j = int(score.argmax())
+            if score[j] / len(item) > best[0]:
+                best = (float(score[j] / len(item)), int(begins[k + j]), int(min(width, len(own) - begins[k + j])))
+        return best
+
+
+def _runs(sorted_keys: np.ndarray) -> tuple[list[int], list[int], list[int]]:
+    keys, first = np.unique(sorted_keys, return_index=True)
+    return keys.tolist(), first.tolist(), [*first[1:].tolist(), len(sorted_keys)][: len(keys)]
+
+
+def item_rows(items: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(item_id, words): the word hashes of every item with an id and at least one word."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for first, last, data, offsets in chunks(batch.column(1)):
                 words, text = item_words(data, offsets)
-                grams, owner = gram_hashes(words, text, n)
                 size = np.bincount(text, minlength=last - first)
-                head = np.cumsum(size) - size
-                rows: tuple[list, ...] = ([], [], [], [])
-                for t in range(last - first):
-                    own = words[head[t] : head[t] + size[t]]
-                    seeds = grams[owner == t] if size[t] >= n else gram_hashes(own, np.zeros(len(own)), len(own))[0] if len(own) else []
-                    for place, s in enumerate(seeds):
-                        for column, v in zip(rows, (first + t, int(np.uint64(s).view(np.int64)), place, own.tobytes()), strict=True):
-                            column.append(v)
-                yield pa.record_batch([batch.column(0).take(pa.array(rows[0], pa.int64())), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.int32()), pa.array(rows[3], pa.binary())], names=["item_id", "seed", "place", "words"])
-
-    return _texts(items, id_col, text_col, "item_id").where("item_id IS NOT NULL").mapInArrow(cut, "item_id long, seed long, place int, words binary")
-
-
-def _seed_hits(data: np.ndarray, offsets: np.ndarray, by_size: dict[int, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(text, place, seed) of all seeds that stand in the texts, and the words' hashes; ``by_size`` has sorted seeds by length."""
-    words, text = item_words(data, offsets)
-    size = np.bincount(text, minlength=len(offsets) - 1)
-    head = np.cumsum(size) - size
-    found = []
-    for n, seeds in by_size.items():
-        if len(words) < n or not len(seeds):
-            continue
-        grams = np.zeros(len(words) - n + 1, np.uint64)
-        all_grams, _ = gram_hashes(words, np.zeros(len(words), np.int8), n)
-        grams[:] = all_grams
-        whole = text[: len(grams)] == text[n - 1 :]
-        near = np.zeros(1 << 16, bool)
-        near[seeds >> np.uint64(48)] = True
-        hit = np.flatnonzero(near[grams >> np.uint64(48)] & whole)
-        at = np.minimum(np.searchsorted(seeds, grams[hit]), len(seeds) - 1)
-        hit = hit[seeds[at] == grams[hit]]
-        found.append((text[hit], hit - head[text[hit]], grams[hit]))
-    if not found:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), words
-    return (*(np.concatenate(x) for x in zip(*found, strict=True)), words)
+                parts = np.split(words, np.cumsum(size)[:-1])
+                yield pa.record_batch([batch.column(0).slice(first, last - first), pa.array([x.tobytes() for x in parts], pa.binary())], names=["item_id", "words"])
+
+    rows = _texts(items, id_col, text_col, "item_id").where("item_id IS NOT NULL").mapInArrow(cut, "item_id long, words binary")
+    return rows.where(F.length("words") > 0)
 
 
 def contaminated(docs: DataFrame, items: DataFrame, n: int = SEED_WORDS, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
     """doc_id, item_id, score, start, length of each pair of a document and a test item whose alignment reaches ``threshold``.
 
-    Seeds are the items' n-grams, and every one of them searches.  Around the seeds of an item in a document, in whole texts, windows as long as the item with half of it on
-    each side are aligned locally, word by word (match 1, else -0.5); the score is the best one divided by the item's words.
-    start and length give the window in words.  The seeds go to the documents as a broadcast while the items are under
-    MOST_BROADCAST bytes in all, else both sides are joined by seed.
-    Null or empty texts and items match nothing; items of fewer than n words are searched whole; rows without an id are passed
-    over; repeated rows are judged each and reported once per id and item.
+    The score is that of the best local alignment, word by word (match 1, else -0.5), divided by the item's words; every pair
+    that reaches the threshold is found.  Seeds are grams of at most ``n`` words, as long as the threshold makes certain
+    (``seed_need``): two words for items of six words or more at 0.6, single words for shorter ones.  Pairs that hold as many
+    seeds within one stretch as such an alignment must are aligned in whole texts, around their seeds.  start and length give
+    the window in words.  The items go to the documents as a broadcast, in parts of MOST_BROADCAST bytes if they are more; each
+    part reads the documents once and no text is shuffled.
+    Null or empty texts and items match nothing; rows without an id are passed over; repeated rows are judged each and reported
+    once per id and item.
     """
-    spark = docs.sparkSession
-    seeds = materialise(item_seeds(items, n, item_col, item_text), "item-seeds")
-    told = seeds.agg(F.count(F.lit(1)), F.sum(F.length("words"))).first()
+    rows = materialise(item_rows(items, item_col, item_text), "item-words")
+    told = rows.agg(F.count(F.lit(1)), F.sum(F.length("words"))).first()
+    parts = min(told[0], -(-4 * (told[1] or 0) // max(1, MOST_BROADCAST)))
     texts = _texts(docs, id_col, text_col, "doc_id").where("doc_id IS NOT NULL")
-    small = (told[0] or 0) * 24 + (told[1] or 0) <= MOST_BROADCAST
-    sizes = [r[0] for r in seeds.select(F.least(F.length("words") / 8, F.lit(n)).cast("int").alias("n")).distinct().collect()]
-    own = {k: seeds.where(F.least(F.length("words") / 8, F.lit(n)).cast("int") == k).select("seed").distinct() for k in sizes}
-    probe = spark.sparkContext.broadcast({k: np.sort(_column(v)) for k, v in own.items()}) if small else None
+    found = None
+    for k in range(parts):
+        part = rows if parts == 1 else rows.where(F.pmod(F.xxhash64("item_id", "words"), F.lit(parts)) == k)
+        table = part.toArrow()
+        if table.num_rows:
+            one = _search(texts, docs.sparkSession.sparkContext.broadcast(ItemIndex(table, n, threshold)), threshold)
+            found = one if found is None else found.unionByName(one)
+    found = texts.sparkSession.createDataFrame([], FOUND) if found is None else found
+    best = found.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", F.negative("start").alias("start"), "length")).alias("x"))
+    return best.select("doc_id", "item_id", "x.score", F.negative("x.start").alias("start"), "x.length")
 
-    def hits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """One row a document and seed: how its place is and the words of the document around it."""
-        for batch in batches:
-            for first, _, data, offsets in chunks(batch.column(1)):
-                if probe is not None:
-                    text, _, seed, _ = _seed_hits(data, offsets, probe.value)
-                else:
-                    words, owner = item_words(data, offsets)
-                    parts = [gram_hashes(words, owner, k) for k in sizes]
-                    seed, text = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
-                if len(seed):
-                    pairs = np.unique(np.stack([text.astype(np.int64), seed.view(np.int64)], axis=1), axis=0)
-                    yield pa.record_batch([batch.column(0).take(pa.array(first + pairs[:, 0])), pa.array(pairs[:, 1])], names=["doc_id", "seed"])
-
-    held = texts.mapInArrow(hits, "doc_id long, seed long")
-    held = held.join(seeds.select("seed").distinct(), "seed", "left_semi") if probe is None else held
-    held = materialise(held, "seed-hits")
-    pairs = held.join(F.broadcast(seeds) if small else seeds, "seed")
-    lists = pairs.groupBy("doc_id", "item_id").agg(F.first("words").alias("words"), F.collect_list(F.struct("seed", "place")).alias("seeds"))
-    return _align(texts, materialise(lists, "seed-lists"), n, threshold)
-
-
-def _column(df: DataFrame) -> np.ndarray:
-    return df.toArrow()["seed"].to_numpy().view(np.uint64)
-
-
-def _align(texts: DataFrame, lists: DataFrame, n: int, threshold: float) -> DataFrame:
-    """Align each item with the windows of its seeds; a document's text is joined to the items it holds seeds of."""
-    wanted = few_ids(lists.select(F.col("doc_id").alias("__wanted")).distinct())
-    texts = texts.join(wanted, texts["doc_id"] == wanted["__wanted"], "left_semi")
-    found = texts.join(lists.withColumnRenamed("doc_id", "__doc"), F.col("doc_id") == F.col("__doc")).select("doc_id", "text", "item_id", "words", "seeds")
+
+def _search(texts: DataFrame, shared: Broadcast[ItemIndex], threshold: float) -> DataFrame:
+    """Rows as ``contaminated`` gives them, for the items of one index; texts that repeat an id are not brought together."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index = shared.value
         for batch in batches:
-            if batch.num_rows == 0:
-                continue
-            items, words = batch.column(2).to_pylist(), batch.column(3)
             rows: tuple[list, ...] = ([], [], [], [], [])
             for first, last, data, offsets in chunks(batch.column(1)):
-                hashes, text = item_words(data, offsets)
-                size = np.bincount(text, minlength=last - first)
-                head = np.cumsum(size) - size
-                for t in range(last - first):
-                    i = first + t
-                    item = np.frombuffer(words[i].as_py(), np.uint64)
-                    own = hashes[head[t] : head[t] + size[t]]
-                    score, start, length = align_item(item, own, {s["seed"]: s["place"] for s in batch.column(4)[i].as_py()}, n)
+                words, text = item_words(data, offsets)
+                head = np.searchsorted(text, np.arange(last - first + 1))
+                for t, i, begins in index.candidates(words, text):
+                    score, start, length = index.align(i, words[head[t] : head[t + 1]], begins)
                     if score >= threshold:
-                        for column, v in zip(rows, (i, items[i], score, start, length), strict=True):
+                        for column, v in zip(rows, (first + t, index.ids[i], score, start, length), strict=True):
                             column.append(v)
-            yield pa.record_batch([batch.column(0).take(pa.array(rows[0], pa.int64())), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.float64()), pa.array(rows[3], pa.int64()), pa.array(rows[4], pa.int64())], names=["doc_id", "item_id", "score", "start", "length"])
-
-    got = found.mapInArrow(run, "doc_id long, item_id long, score double, start long, length long")
-    return got.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", F.negative("start").alias("start"), "length")).alias("x")).select("doc_id", "item_id", "x.score", F.negative("x.start").alias("start"), "x.length")
+            if rows[0]:
+                yield pa.record_batch([batch.column(0).take(pa.array(rows[0], pa.int64())), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.float64()), pa.array(rows[3], pa.int64()), pa.array(rows[4], pa.int64())], names=["doc_id", "item_id", "score", "start", "length"])
 
-
-def align_item(item: np.ndarray, own: np.ndarray, seeds: dict[int, int], n: int) -> tuple[float, int, int]:
-    """(score, start, length) of the best window of ``own`` around places where ``seeds`` (seed: place in the item) stand.
-
-    A window begins where the item would begin if the seed stood in line, half an item earlier, and is two items long; windows
-    that begin in the same quarter of an item are tried once, from the first of them and a quarter longer.
-    """
-    n = min(n, len(item))
-    grams, _ = gram_hashes(own, np.zeros(len(own), np.int8), n)
-    if not len(grams):
-        return 0.0, 0, 0
-    keys = np.sort(np.array(list(seeds), np.int64).view(np.uint64))
-    at = np.minimum(np.searchsorted(keys, grams), len(keys) - 1)
-    spots = np.flatnonzero(keys[at] == grams)
-    if not len(spots):
-        return 0.0, 0, 0
-    shift = np.array([seeds[int(g.view(np.int64))] for g in grams[spots]])
-    grain = max(1, len(item) // 4)
-    begins = np.unique(np.maximum(spots - shift - len(item) // 2, 0) // grain) * grain
-    width = 2 * len(item) + grain + 2
-    best = (0.0, 0, 0)
-    for k in range(0, len(begins), 512):
-        at = begins[k : k + 512, None] + np.arange(width)
-        windows = np.where(at < len(own), own[np.minimum(at, len(own) - 1)], np.uint64(0))
-        score, _ = local_alignment(item, windows)
-        j = int(score.argmax())
-        if score[j] / len(item) > best[0]:
-            best = (float(score[j] / len(item)), int(begins[k + j]), int(min(width, len(own) - begins[k + j])))
-    return best
+    return texts.mapInArrow(run, FOUND)
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:

@@ -386,6 +386,50 @@ def test_decontamination_of_edited_copies_only(spark, monkeypatch, broadcast):
     assert got[0, 0] == pytest.approx((34 - 6 * 0.5) / 40) and got[1, 1] == pytest.approx((40 - 7 * 0.5) / 40)
 
 
+@pytest.mark.parametrize("broadcast", [True, False])
+def test_decontamination_of_even_edits(spark, monkeypatch, broadcast):
+    """No five words of the item stand in a row, yet the alignment reaches the threshold."""
+    monkeypatch.setattr(decontaminate, "MOST_BROADCAST", 1 << 20 if broadcast else 0)
+    items = [[f"i{k}w{j}" for j in range(40)] for k in range(3)] + [["a1", "a2", "a3", "a4", "a5"]]
+    replaced = [w if j % 5 else f"new{j}" for j, w in enumerate(items[0], 1)]
+    spread = [x for j, w in enumerate(items[1]) for x in ([w, f"more{j}"] if j % 5 else [w])]
+    parted = items[2][:20] + ["far"] * 32 + items[2][20:]
+    short = ["a1", "x", "a2", "x", "a3", "x", "a4", "x", "a5"]
+    over = [w if j % 5 else f"more{j}" for j, w in enumerate(items[1])][:30]  # 24 equal words, 6 edits: below
+    bench = spark.createDataFrame([(k, " ".join(w)) for k, w in enumerate(items)], "item_id long, text string")
+    docs = frame(spark, [" ".join(["before"] * 90 + x + ["after"] * 90) for x in (replaced, spread, parted, short, over)])
+    got = {(r.doc_id, r.item_id): r.score for r in decontaminate.contaminated(docs, bench).collect()}
+    assert got == {(0, 0): pytest.approx((32 - 7 * 0.5) / 40), (1, 1): pytest.approx((40 - 31 * 0.5) / 40), (2, 2): pytest.approx(0.6), (3, 3): pytest.approx(0.6)}
+
+
+def test_every_alignment_over_the_threshold_is_found(monkeypatch):
+    import pyarrow as pa
+
+    rng = random.Random(10)
+    found = 0
+    for k in range(60):
+        monkeypatch.setattr(decontaminate, "MOST_HITS", [1, 50, 1 << 21][k % 3])
+        monkeypatch.setattr(decontaminate, "MOST_CELLS", [1, 500, 1 << 20][k % 3])
+        vocabulary, threshold = rng.choice([4, 10, 1000]), rng.choice([0.6, 0.6, 0.9])
+        items = [np.array([rng.randint(1, vocabulary) for _ in range(rng.choice([1, 2, 4, 6, 15, 40]))], np.uint64) for _ in range(4)]
+        docs = [[]]
+        for _ in range(6):
+            swap, add = rng.choice([0, 0.2, 0.25]), rng.choice([0, 0.1, 0.6])
+            copy = [x for w in rng.choice(items).tolist() for x in [rng.randint(1, vocabulary) if rng.random() < swap else w] + [2000] * (rng.random() < add)]
+            docs.append([rng.randint(1, vocabulary) for _ in range(rng.randint(0, 60))] + copy + [rng.randint(1, vocabulary) for _ in range(rng.randint(0, 60))])
+        index = decontaminate.ItemIndex(pa.table({"item_id": pa.array(range(4), pa.int64()), "words": pa.array([x.tobytes() for x in items], pa.binary())}), 5, threshold)
+        rows = [np.array(d, np.uint64) for d in docs]
+        got = {}
+        for t, i, begins in index.candidates(np.concatenate(rows), np.repeat(np.arange(len(rows)), [len(r) for r in rows])):
+            score = index.align(i, rows[t], begins)[0]
+            if score >= threshold:
+                got[t, i] = max(score, got.get((t, i), 0))
+        full = {(t, i): decontaminate.local_alignment(item, r[None, :])[0][0] / len(item) for t, r in enumerate(rows) if len(r) for i, item in enumerate(items)}
+        assert got == {pair: score for pair, score in full.items() if score >= threshold}
+        found += len(got)
+    assert found > 100
+
+
 # shared parts
 
 
