@@ -85,6 +85,25 @@ def test_url_equivalence(spark):
     assert url_filter.judge_urls(df.limit(0)).count() == 0
 
 
+def test_relative_url_targets(spark):
+    """Against the page's url (its scheme, host and folder) or <base>, as the standard library resolves them; &amp; is decoded."""
+    from html import unescape
+    from urllib.parse import urljoin
+
+    urls = ["http://a.org/x/y", "https://a.org", "http://a.org/x/?q=/z/", "http://a.org/es/n/m"]
+    targets = ["/es/1", "es/1", "//org/es/2", "../es/3", "./4", "../../../es/..", "/p?a=1&amp;b=2&#38;c=3", "?k=v", "https://b.org/es/5", "/go?next=http://c.org/", "/a//b/./c/"]
+    rows = [(u, t) for u in urls for t in targets]
+    html = '<link rel="canonical" href="{0}"><meta http-equiv="refresh" content="0; url=\'{0}\'">'
+    df = spark.createDataFrame([(k, u, html.format(t)) for k, (u, t) in enumerate(rows)], "k int, url string, html string")
+    got = {r.k: r.t for r in df.select("k", url_filter.link_targets(F.col("html"), F.col("url")).alias("t")).collect()}
+    assert got == {k: [urljoin(u, unescape(t))] * 2 for k, (u, t) in enumerate(rows)}
+    pages = spark.createDataFrame(
+        [(1, "http://a.org/x", html.format("/es/1")), (2, "http://b.fr/x", '<base href="http://evil.com/en/">' + html.format("7")), (3, "http://c.fr/es/x", html.format("mailto:a@org")), (4, "no scheme", html.format("/es/1")), (5, "http://d.fr/x", html.format("#top"))],
+        "page_id int, url string, html string",
+    )
+    assert {r.page_id: r.verdict for r in url_filter.judge_urls(pages).collect()} == {1: "block", 2: "block", 3: "allow", 4: "allow", 5: "allow"}
+
+
 def slow_fill(shards, slots):
     """The definition: whole permutations, turn by turn."""
     lists = [[(o + j * s) % slots for j in range(slots)] for o, s in (sharding.preference(x, slots) for x in shards)]
