@@ -9,12 +9,12 @@ from featurebridge.llm.decontaminate import drop_contaminated
 from featurebridge.llm.exact_dedup import drop_exact
 from featurebridge.llm.jaccard import keep_one
 from featurebridge.llm.packing import RESULT, default_vocabulary, pack_documents
-from featurebridge.llm.quality import keep_quality
+from featurebridge.llm.quality import THRESHOLD, keep_quality
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier scores under 0.5 go."""
-    return keep_quality(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    """Documents that the quality classifier marks 0 (a score under the operator's THRESHOLD) go."""
+    return keep_quality(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), THRESHOLD)
 
 
 def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -231,9 +231,12 @@ def score_texts(docs: DataFrame, model, id_col: str = "doc_id", text_col: str =
 def keep_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
     """``docs`` without those whose score is under ``threshold``: all columns and clean rows stay.
 
-    The decision is made where the text is read; nothing is joined.
+    The decision is made where the text is read; nothing is joined.  Where labels of both classes are missing, all scores are
+    one share, and it is held against 0.5 at most.
     """
-    model = docs.sparkSession.sparkContext.broadcast(fit_quality(docs, labels))
+    fitted = fit_quality(docs, labels)
+    threshold = threshold if fitted.prior is None else min(threshold, 0.5)
+    model = docs.sparkSession.sparkContext.broadcast(fitted)
     schema, at = docs.schema, docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -102,6 +102,19 @@ def test_quality_held_out(spark, sf):
     assert kept.columns == df.columns and {r.doc_id for r in kept.collect() if r.doc_id < 150} == set(range(150))
 
 
+def test_quality_stage_decides_as_the_operator(spark, tmp_path):
+    """Also documents that score from 0.5 up to the operator's threshold go; without labels of both classes all stay."""
+    import corpus_pipeline
+
+    sf_dir = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    marked = {r.doc_id: r for r in quality.op6_quality(spark, sf_dir).collect()}
+    assert any(0.5 <= r.score < quality.THRESHOLD for r in marked.values())
+    assert {r.doc_id for r in corpus_pipeline.quality_stage(spark, docs, sf_dir).select("doc_id").collect()} == {k for k, r in marked.items() if r.predicted}
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    assert corpus_pipeline.quality_stage(spark, docs, str(tmp_path)).count() == docs.count()
+
+
 def test_hinge_descent_meets_its_optimum():
     rng = np.random.default_rng(0)
     x = rng.standard_normal((60, 5))
