@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import handoff, metrics
+from . import handoff, learn, metrics
+from .handoff.channels import HandoffSpec
 from .operators.transform import TransformSpec, fit
 from .plans import pipeline, reuse
 from .sources import read_text_rows, scratch_path, write_text_rows
@@ -50,23 +51,27 @@ def in_engine_files(spark: SparkSession, sql: str, spec: TransformSpec) -> tuple
     return out, cost
 
 
-def streamed(spark: SparkSession, sql: str, spec: TransformSpec, channels: object | None = None) -> tuple[DataFrame, metrics.Stages]:
-    """All in one plan up to the learner's memory; with a HandoffSpec over parallel channels to separate consumers."""
+def streamed(spark: SparkSession, sql: str, spec: TransformSpec, channels: HandoffSpec | None = None, fused: bool = False) -> tuple[DataFrame, metrics.Stages]:
+    """Query and encoding in one plan whose rows go over parallel channels to the learner's memory; nothing is staged.
+
+    ``channels`` defaults to the widest shape that fits the free slots.  ``fused`` is the form without a transfer, where the
+    learner's job runs the plan itself.
+    """
     cost = metrics.Stages()
 
     def all_of_it() -> DataFrame:
-        df = pipeline.build(spark, sql, spec).df
-        if channels is None:
-            return _input(handoff.fused(df))
-        from .handoff.channels import send
-
-        return send(df, channels)[0]
+        if fused:
+            return _input(handoff.fused(pipeline.build(spark, sql, spec).df))
+        return pipeline.build(spark, sql, spec, handoff=channels or HandoffSpec.fitting(spark)).df
 
     return cost.run("prep+trsfm+input", all_of_it), cost
 
 
-def reuse_modes(spark: SparkSession, first: str, then: str, spec: TransformSpec, then_spec: TransformSpec | None = None) -> dict[str, tuple[DataFrame, metrics.Stages, tuple[str, ...]]]:
-    """``then`` without reuse, with the map and with the full result of ``first``; storing is not part of the time."""
+def reuse_modes(spark: SparkSession, first: str, then: str, spec: TransformSpec, then_spec: TransformSpec | None = None, channels: HandoffSpec | None = None, fused: bool = False) -> dict[str, tuple[DataFrame, metrics.Stages, tuple[str, ...]]]:
+    """``then`` without reuse, with the map and with the full result of ``first``; storing is not part of the time.
+
+    In all modes the rows go over channels, as in ``streamed``; with ``fused`` the learner's job runs the plan itself.
+    """
     out, then_spec = {}, then_spec or spec
     for mode in ("none", "map", "full"):
         registry, cost = None, metrics.Stages()
@@ -75,9 +80,61 @@ def reuse_modes(spark: SparkSession, first: str, then: str, spec: TransformSpec,
             pipeline.build(spark, first, spec, registry, keep=mode)
 
         def run(registry: reuse.Registry | None = registry) -> tuple[DataFrame, tuple[str, ...]]:
-            p = pipeline.build(spark, then, then_spec, registry)
-            return _input(p.df), p.steps
+            p = pipeline.build(spark, then, then_spec, registry, handoff=None if fused else channels or HandoffSpec.fitting(spark))
+            return _input(p.df) if fused else p.df, p.steps
 
         df, steps = cost.run("prep+trsfm+input", run)
         out[mode] = (df, cost, steps)
     return out
+
+
+def training_run(spark: SparkSession, sql: str, spec: TransformSpec, learner: str = "svm_sgd", **args: object) -> tuple[DataFrame, metrics.Stages]:
+    """The learner's whole run on staged rows: reading its input from files into memory, then training."""
+    cost, a = metrics.Stages(), scratch_path(spark, "encoded")
+    made = pipeline.build(spark, sql, spec).df
+    write_text_rows(made, a)
+    rows = cost.run("input", lambda: _input(read_text_rows(spark, a, made.schema)))
+    out = cost.run("train", lambda: learn.run(learner, rows, **args))
+    rows.unpersist()
+    return out, cost
+
+
+#: Bytes of a prepared result that the single-node baseline takes at most: it is one process by definition.
+MOST_SINGLE_NODE_BYTES = 1 << 30
+
+
+def single_node(spark: SparkSession, sql: str, spec: TransformSpec) -> tuple[DataFrame, metrics.Stages]:
+    """Baseline: results copied to one machine by hand, encoded there by sequential functions, and copied back.
+
+    Recode and dummy coding only.  Results of over MOST_SINGLE_NODE_BYTES are refused, as one process holds them.
+    """
+    import pandas as pd
+
+    if not set(spec.codings.values()) <= {"recode", "dummy"}:
+        raise ValueError("the sequential functions recode and dummy code")
+    cost, a, b = metrics.Stages(), scratch_path(spark, "prepared"), scratch_path(spark, "encoded")
+    prep = spark.sql(sql)
+    cost.run("prep", lambda: write_text_rows(prep, a))
+    if (size := metrics.bytes_under(spark, a)) > MOST_SINGLE_NODE_BYTES:
+        raise ValueError(f"{size} bytes are too many for one process")
+    rows = cost.run("copy", lambda: read_text_rows(spark, a, prep.schema).toPandas())
+
+    def encode() -> pd.DataFrame:
+        out = []
+        for c in rows.columns:
+            kind = spec.codings.get(c)
+            if kind is None:
+                out.append(rows[c])
+                continue
+            codes = pd.Series(pd.factorize(rows[c], sort=True)[0] + 1, rows.index, name=c)
+            flags = pd.get_dummies(codes, prefix=c, dtype="int32")
+            out.append(codes.astype("int64") if kind == "recode" else flags)
+        keep = rows[[c for c in spec.codings]].notna().all(axis=1)
+        return pd.concat(out, axis=1)[keep]
+
+    coded = cost.run("trsfm", encode)
+    back = spark.createDataFrame(coded)
+    cost.run("copy back", lambda: write_text_rows(back, b))
+    out = cost.run("input", lambda: _input(read_text_rows(spark, b, back.schema)))
+    cost.staged_bytes, cost.hops = size + metrics.bytes_under(spark, b), 4
+    return out, cost

@@ -59,27 +59,57 @@ def _report(name: str, rows: DataFrame) -> DataFrame:
     return rows.agg(F.lit(name).alias("learner"), F.count(F.lit(1)).alias("n_rows"), F.avg(hit).alias("accuracy")).select("learner", "n_rows", "accuracy")
 
 
+def labelled(df: DataFrame, label: str | None = None) -> DataFrame:
+    """``df`` with a column label: as it is, or made of the codes 1 and 2 in the column ``label``."""
+    return df if label is None else binary_label(df, label, 2)
+
+
+def _settled(report: DataFrame) -> DataFrame:
+    """A report of a few rows, worked out now, so that what it was made of can be released."""
+    return report.sparkSession.createDataFrame(report.collect(), report.schema)
+
+
 @register("svm_sgd")
-def svm_sgd(df: DataFrame, iterations: int = 10, **_: object) -> DataFrame:
-    """The experiment's learner: a linear SVM by stochastic gradient descent on in-memory points."""
+def svm_sgd(df: DataFrame, iterations: int = 10, label: str | None = None) -> DataFrame:
+    """The experiment's learner: a linear SVM by stochastic gradient descent on in-memory points.
+
+    The library's SVM takes an RDD of points; predictions are expressions on the rows.
+    """
+    from pyspark.ml.functions import vector_to_array
     from pyspark.mllib.classification import SVMWithSGD
     from pyspark.mllib.linalg import Vectors
     from pyspark.mllib.regression import LabeledPoint
 
-    points = _scaled(df).rdd.map(lambda r: LabeledPoint(r.label, Vectors.fromML(r.features))).cache()
-    model = SVMWithSGD.train(points, iterations=iterations)
-    model.clearThreshold()
-    got = points.map(lambda p: (float(p.label), float(model.predict(p.features) > 0))).toDF(["label", "prediction"])
-    return _report("svm_sgd", got)
+    scaled = _scaled(labelled(df, label)).persist()
+    points = scaled.rdd.map(lambda r: LabeledPoint(r.label, Vectors.fromML(r.features))).cache()
+    try:
+        model = SVMWithSGD.train(points, iterations=iterations)
+        weights = F.array(*[F.lit(float(w)) for w in model.weights])
+        margin = F.aggregate(F.zip_with(vector_to_array("features"), weights, lambda x, w: x * w), F.lit(float(model.intercept)), lambda total, x: total + x)
+        return _settled(_report("svm_sgd", scaled.select("label", (margin > 0).cast("double").alias("prediction"))))
+    finally:
+        points.unpersist()
+        scaled.unpersist()
+
+
+@register("class_means")
+def class_means(df: DataFrame, label: str | None = None, digits: int = 3) -> DataFrame:
+    """(label, n_rows, means): the mean of every feature by class, as a nearest-mean classifier holds it."""
+    points = labelled(df, label)
+    names = [c for c in points.columns if c != "label"]
+    means = F.array(*[F.round(F.avg(F.col(f"`{c}`").cast("double")), digits) for c in names])
+    return _settled(points.groupBy("label").agg(F.count(F.lit(1)).alias("n_rows"), means.alias("means")))
 
 
 def _ml(name: str, make: Callable[[], object], scaled: bool = True) -> None:
     @register(name)
-    def learner(df: DataFrame, **_: object) -> DataFrame:
-        points = _scaled(df) if scaled else features_vector(df)
+    def learner(df: DataFrame, label: str | None = None, **_: object) -> DataFrame:
+        points = _scaled(labelled(df, label)) if scaled else features_vector(labelled(df, label))
         points = points.persist()
-        out = _report(name, make().fit(points).transform(points))
-        return out
+        try:
+            return _settled(_report(name, make().fit(points).transform(points)))
+        finally:
+            points.unpersist()
 
 
 def _classifiers() -> None:
@@ -95,12 +125,18 @@ _classifiers()
 
 
 def in_sql_gradient(df: DataFrame, rounds: int = 5, rate: float = 0.1) -> DataFrame:
-    """Baseline: a convex loss minimised inside SQL, one aggregate of logistic gradients a round; (feature, weight)."""
-    names = [c for c in df.columns if c != "label"]
+    """Baseline: a convex loss minimised inside SQL, one aggregate of logistic gradients a round; (feature, weight).
+
+    The rows are read from memory after the first round, and released at the end.
+    """
+    names, df = [c for c in df.columns if c != "label"], df.persist()
     w = dict.fromkeys(names, 0.0)
-    for _ in range(rounds):
-        z = sum((F.col(f"`{c}`") * w[c] for c in names), F.lit(0.0))
-        p = 1 / (1 + F.exp(-z))
-        g = df.agg(*[F.avg((p - F.col("label")) * F.col(f"`{c}`")).alias(c) for c in names]).first()
-        w = {c: w[c] - rate * (g[c] or 0.0) for c in names}
-    return df.sparkSession.createDataFrame([(c, round(v, 9)) for c, v in w.items()], "feature string, weight double")
+    try:
+        for _ in range(rounds):
+            z = sum((F.col(f"`{c}`") * w[c] for c in names), F.lit(0.0))
+            p = 1 / (1 + F.exp(-z))
+            g = df.agg(*[F.avg((p - F.col("label")) * F.col(f"`{c}`")).alias(c) for c in names]).first()
+            w = {c: w[c] - rate * (g[c] or 0.0) for c in names}
+    finally:
+        df.unpersist()
+    return df.sparkSession.createDataFrame([(c, round(v, 6)) for c, v in w.items()], "feature string, weight double")

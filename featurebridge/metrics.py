@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 @dataclass
 class Stages:
-    """Seconds by stage (prep, trsfm, input, or merged ones) of one run; training is never among them."""
+    """Seconds by stage (prep, trsfm, input, or merged ones) of one run; training is among them only in ``baselines.training_run``."""
 
     seconds: dict[str, float] = field(default_factory=dict)
     staged_bytes: int = 0

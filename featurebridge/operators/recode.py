@@ -8,6 +8,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..sources import materialise
 
@@ -85,48 +86,70 @@ def estimate_cardinality(df: DataFrame, cols: Sequence[str], rsd: float = 0.02)
     return row.select(F.explode(F.array(*[F.struct(F.lit(c).alias("col_name"), F.col(f"`{c}`").alias("estimate")) for c in cols])).alias("s")).select("s.*")
 
 
+def dictionary_limits() -> tuple[str, ...]:
+    """Why the codes of a file format's dictionary encoding don't serve as recoding codes, and a code map is made instead."""
+    return (
+        "a reader does not show them: values are decoded before a query sees them",
+        "they belong to one column chunk: the same value has other codes in other chunks, and a chunk may fall back to plain values",
+        "they need not be consecutive for the rows that a filter leaves, while learners and dummy coding want 1 to K",
+    )
+
+
+def _order_columns(order: str) -> list[Column]:
+    by = {"value": [F.col("col_val").asc_nulls_last()], "frequency": [F.col("n").desc(), F.col("col_val").asc_nulls_last()], "first_seen": [F.col("first_key"), F.col("col_val").asc_nulls_last()]}
+    if order not in by:
+        raise ValueError(f"unknown order {order!r}")
+    return by[order]
+
+
 def assign_codes(found: DataFrame, order: str | Mapping[str, Sequence[str]] = "value", scalable: bool = False) -> DataFrame:
     """(col_name, col_val, code): codes 1..K for each column.
 
     order: ``value`` (binary string order), ``frequency`` (most frequent first, ties by value; needs n), ``first_seen`` (needs
     first_key), or the values in order by column.  NULL, if it is a value, comes last.  ``scalable`` numbers range partitions
-    side by side and adds the counts of those before, where one column's values are too many for one task; order ``value``.
+    side by side and adds the counts of those before, where one column's values are too many for one task.
     """
     if isinstance(order, Mapping):
         given = [(c, str(v), k + 1) for c, vs in order.items() for k, v in enumerate(vs)]
         listed = found.sparkSession.createDataFrame(given, MAP_SCHEMA)
         return found.select("col_name", "col_val").join(F.broadcast(listed), ["col_name", "col_val"]).select("col_name", "col_val", "code")
+    by = _order_columns(order)
     if scalable:
-        if order != "value":
-            raise ValueError("only value order is numbered side by side")
-        return _numbered_by_range(found)
-    by = {"value": [F.col("col_val").asc_nulls_last()], "frequency": [F.col("n").desc(), F.col("col_val").asc_nulls_last()], "first_seen": [F.col("first_key"), F.col("col_val").asc_nulls_last()]}
-    if order not in by:
-        raise ValueError(f"unknown order {order!r}")
-    return found.select("col_name", "col_val", F.row_number().over(Window.partitionBy("col_name").orderBy(*by[order])).cast("long").alias("code"))
+        return _numbered_by_range(found, by)
+    return found.select("col_name", "col_val", F.row_number().over(Window.partitionBy("col_name").orderBy(*by)).cast("long").alias("code"))
 
 
-def _numbered_by_range(found: DataFrame) -> DataFrame:
+def _numbered_by_range(found: DataFrame, by: Sequence[Column]) -> DataFrame:
     """Range partitions are written once with their numbers; the counts before each (one row a partition and column) are joined."""
-    dealt = found.select("col_name", "col_val").repartitionByRange("col_name", F.col("col_val").asc_nulls_last())
-    dealt = dealt.withColumn("__part", F.spark_partition_id())
-    within = Window.partitionBy("__part", "col_name").orderBy(F.col("col_val").asc_nulls_last())
-    dealt = materialise(dealt.withColumn("__n", F.row_number().over(within).cast("long")), "numbered")
+    dealt = found.repartitionByRange("col_name", *by).withColumn("__part", F.spark_partition_id())
+    within = Window.partitionBy("__part", "col_name").orderBy(*by)
+    dealt = materialise(dealt.select("col_name", "col_val", "__part", F.row_number().over(within).cast("long").alias("__n")), "numbered")
     before = Window.partitionBy("col_name").orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
     sizes = dealt.groupBy("col_name", "__part").agg(F.max("__n").alias("__size"))
     starts = sizes.select("col_name", "__part", F.coalesce(F.sum("__size").over(before), F.lit(0)).alias("__before"))
     return dealt.join(F.broadcast(starts), ["col_name", "__part"]).select("col_name", "col_val", (F.col("__n") + F.col("__before")).alias("code"))
 
 
-def fit_map(df: DataFrame, cols: Sequence[str], order: str | Mapping[str, Sequence[str]] = "value", key: str | None = None, nulls: bool = False, how: str = "unpivot", scalable: bool = False) -> DataFrame:
+def fit_map(df: DataFrame, cols: Sequence[str], order: str | Mapping[str, Sequence[str]] = "value", key: str | None = None, nulls: bool = False, how: str = "unpivot", scalable: bool | None = None) -> DataFrame:
     """Pass 1: the code map, materialised, so that pass 2 does not run pass 1 again for each column.
 
-    A map of at most MOST_COLLECTED rows becomes a local relation, a larger one a file in the shared folder.
+    Domains of at most MOST_COLLECTED values together are collected once and numbered on the driver; the map is then a local
+    relation.  Larger ones are written to the shared folder and numbered side by side (``scalable`` True or False forces the
+    way), and the map is a file there.
     """
     if order == "first_seen" and key is None:
         raise ValueError("first_seen order needs a key column")
     found = domains(df, cols, how, counts=order == "frequency", nulls=nulls, key=key if order == "first_seen" else None)
-    return settle(assign_codes(found, order, scalable))
+    if scalable is not None or isinstance(order, Mapping):
+        return settle(assign_codes(found, order, bool(scalable)))
+    _order_columns(order)
+    few = found.limit(MOST_COLLECTED + 1).collect()
+    if len(few) > MOST_COLLECTED:
+        return materialise(assign_codes(materialise(found, "domains"), order, scalable=True), "code-map")
+    last = lambda r: (r.col_val is None, (r.col_val or "").encode())
+    rank = {"value": last, "frequency": lambda r: (-r.n, last(r)), "first_seen": lambda r: (r.first_key, last(r))}[order]
+    rows = [(c, r.col_val, k) for c in dict.fromkeys(cols) for k, r in enumerate(sorted((r for r in few if r.col_name == c), key=rank), 1)]
+    return df.sparkSession.createDataFrame(sorted(rows, key=lambda r: (r[0], r[2])), MAP_SCHEMA)
 
 
 def settle(code_map: DataFrame) -> DataFrame:
@@ -149,20 +172,21 @@ def apply_codes(df: DataFrame, code_map: DataFrame, cols: Sequence[str], unseen:
     if strategy == "auto":
         size = code_map.limit(MOST_BROADCAST + 1).count()
         strategy = "map" if size <= MOST_LITERAL and not null_category else "broadcast" if size <= MOST_BROADCAST else "shuffle"
-    out = df
+    out, codes = df, dict(zip(cols, _new_names(df, len(cols)), strict=True))
     for c in cols:
         if strategy == "map":
             rows = [r for r in code_map.where(F.col("col_name") == c).collect() if r.col_val is not None]
             if len(rows) > MOST_LITERAL:
                 raise ValueError(f"{c} has too many values for a literal map")
-            out = out.withColumn(f"__{c}", _literal(rows, c))
+            out = out.withColumn(codes[c], _literal(rows, c))
         else:
-            own = code_map.where(F.col("col_name") == c).select(F.col("col_val").alias("__val"), F.col("code").alias(f"__{c}"))
-            same = _text(c).eqNullSafe(F.col("__val")) if null_category else _text(c) == F.col("__val")
+            value = f"{codes[c]}_value"
+            own = code_map.where(F.col("col_name") == c).select(F.col("col_val").alias(value), F.col("code").alias(codes[c]))
+            same = _text(c).eqNullSafe(F.col(value)) if null_category else _text(c) == F.col(value)
             if strategy == "broadcast":
-                out = out.join(F.broadcast(own), same, "left").drop("__val")
+                out = out.join(F.broadcast(own), same, "left").drop(value)
             elif strategy == "shuffle":
-                out = _salted_lookup(out, own, c, null_category)
+                out = _salted_lookup(out, own, same, codes[c])
             else:
                 raise ValueError(f"unknown strategy {strategy!r}")
     keep = []
@@ -170,7 +194,7 @@ def apply_codes(df: DataFrame, code_map: DataFrame, cols: Sequence[str], unseen:
         if c not in cols:
             keep.append(F.col(f"`{c}`"))
             continue
-        code = F.col(f"`__{c}`")
+        code = F.col(codes[c])
         if unseen == "other":
             code = F.coalesce(code, F.lit(0).cast("long"))
         elif unseen == "error":
@@ -178,7 +202,7 @@ def apply_codes(df: DataFrame, code_map: DataFrame, cols: Sequence[str], unseen:
         keep += [F.col(f"`{c}`"), code.alias(c + suffix)] if suffix else [code.alias(c)]
     if unseen == "drop":
         for c in cols:
-            out = out.where(F.col(f"`__{c}`").isNotNull())
+            out = out.where(F.col(codes[c]).isNotNull())
     return out.select(*keep)
 
 
@@ -191,15 +215,33 @@ def _literal(rows: list, c: str) -> Column:
 SALTS = 16
 
 
-def _salted_lookup(df: DataFrame, own: DataFrame, c: str, null_category: bool) -> DataFrame:
+def _new_names(df: DataFrame, n: int) -> list[str]:
+    """Names that no column of ``df`` begins with, the same each time."""
+    stem = "__code"
+    while any(c.lower().startswith(stem) for c in df.columns):
+        stem += "_"
+    return [f"{stem}{k}" for k in range(n)]
+
+
+def _hashable(kind: T.DataType) -> bool:
+    if isinstance(kind, T.ArrayType):
+        return _hashable(kind.elementType)
+    if isinstance(kind, T.StructType):
+        return all(_hashable(f.dataType) for f in kind)
+    return not isinstance(kind, T.MapType | T.VariantType)
+
+
+def _salted_lookup(df: DataFrame, own: DataFrame, same: Column, name: str) -> DataFrame:
     """A shuffled lookup in which every value is dealt over SALTS partitions: the map, the smaller side, is repeated for each.
 
-    The salt is a hash of the row, so a task that runs again deals alike.
+    The salt is a hash of the row's columns that have one, so a task that runs again deals alike; rows that are equal in all of
+    them stay together, and only the adaptive planner may split those.
     """
-    salt = F.pmod(F.xxhash64(*[F.col(f"`{x}`") for x in df.columns]), F.lit(SALTS))
-    wide = own.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)).cast("array<long>")))
-    same = _text(c).eqNullSafe(F.col("__val")) if null_category else _text(c) == F.col("__val")
-    return df.withColumn("__row_salt", salt).join(wide.hint("shuffle_merge"), same & (F.col("__row_salt") == F.col("__salt")), "left").drop("__val", "__salt", "__row_salt")
+    row = [F.col(f"`{f.name}`") for f in df.schema if _hashable(f.dataType)]
+    salt, mine = f"{name}_salt", f"{name}_row_salt"
+    wide = own.withColumn(salt, F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)).cast("array<long>")))
+    dealt = df.withColumn(mine, F.pmod(F.xxhash64(*row) if row else F.lit(0).cast("long"), F.lit(SALTS)))
+    return dealt.join(wide.hint("shuffle_merge"), same & (F.col(mine) == F.col(salt)), "left").drop(f"{name}_value", salt, mine)
 
 
 def recode(df: DataFrame, cols: Sequence[str], order: str | Mapping[str, Sequence[str]] = "value", key: str | None = None, unseen: str = "drop", strategy: str = "auto") -> DataFrame:
@@ -221,12 +263,13 @@ def _zeros(df: DataFrame, cols: Sequence[str]) -> DataFrame:
 
 def invert(df: DataFrame, code_map: DataFrame, cols: Sequence[str]) -> DataFrame:
     """Codes back to values, in place; a code the map lacks gives NULL."""
-    out = df
+    out, values = df, dict(zip(cols, _new_names(df, len(cols)), strict=True))
     for c in cols:
-        own = code_map.where(F.col("col_name") == c).select(F.col("code").alias("__code"), F.col("col_val").alias(f"__{c}"))
+        code = f"{values[c]}_code"
+        own = code_map.where(F.col("col_name") == c).select(F.col("code").alias(code), F.col("col_val").alias(values[c]))
         own = F.broadcast(own) if own.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST else own
-        out = out.join(own, F.col(f"`{c}`") == F.col("__code"), "left").drop("__code")
-    return out.select(*[F.col(f"`__{c}`").alias(c) if c in cols else F.col(f"`{c}`") for c in df.columns])
+        out = out.join(own, F.col(f"`{c}`") == F.col(code), "left").drop(code)
+    return out.select(*[F.col(values[c]).alias(c) if c in cols else F.col(f"`{c}`") for c in df.columns])
 
 
 def unseen_values(df: DataFrame, code_map: DataFrame, cols: Sequence[str]) -> DataFrame:

@@ -13,6 +13,10 @@ from ..sources import materialise
 from . import coding, recode
 
 
+#: Columns that one categorical column becomes at most.
+MOST_COLUMNS = 4096
+
+
 @dataclass(frozen=True)
 class TransformSpec:
     """``codings`` by categorical column: recode, dummy, array, effect, helmert or polynomial.
@@ -88,9 +92,16 @@ def prepared(df: DataFrame, spec: TransformSpec) -> DataFrame:
 
 
 def fit(df: DataFrame, spec: TransformSpec) -> FittedTransform:
-    """Pass 1; the map is materialised and its sizes reach the driver."""
+    """Pass 1; the map is materialised and its sizes reach the driver.
+
+    A coding that makes a column a value is refused for a domain of over MOST_COLUMNS values; ``array`` coding has no such limit.
+    """
     code_map = recode.fit_map(df, spec.columns, spec.order, spec.key)
-    return FittedTransform(spec, code_map, recode.cardinalities(code_map))
+    sizes = recode.cardinalities(code_map)
+    for c, kind in spec.codings.items():
+        if kind not in ("recode", "array") and sizes.get(c, 0) > MOST_COLUMNS:
+            raise ValueError(f"{kind} coding of {c} would make {sizes[c]} columns; use array")
+    return FittedTransform(spec, code_map, sizes)
 
 
 def from_map(code_map: DataFrame, spec: TransformSpec) -> FittedTransform:

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Mapping
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .. import learn
+from ..handoff.channels import HandoffSpec, send
 from ..operators import recode
 from ..operators.transform import FittedTransform, TransformSpec, fit, prepared
 from . import reuse
@@ -19,14 +22,20 @@ class Pipeline:
     df: DataFrame
     fitted: FittedTransform | None
     steps: tuple[str, ...]
+    learned: DataFrame | None = None
+    channels: list | None = None
 
     def explain(self) -> str:
         plan = self.df._jdf.queryExecution().toString()
         return "\n".join(self.steps) + "\n" + plan
 
 
-def build(spark: SparkSession, sql: str, spec: TransformSpec, registry: reuse.Registry | None = None, keep: str | None = None, compact: bool = False) -> Pipeline:
-    """Plan ``sql`` with ``spec`` applied to its result.
+def build(spark: SparkSession, sql: str, spec: TransformSpec, registry: reuse.Registry | None = None, keep: str | None = None, compact: bool = False, handoff: HandoffSpec | None = None, learner: str | None = None, args: Mapping[str, object] | None = None) -> Pipeline:
+    """Plan ``sql`` with ``spec`` applied to its result, and with what follows it: the hand-off and the learner, if asked for.
+
+    With ``handoff`` the rows go over channels; the result's rows are then the consumers', persisted, and ``channels`` has the
+    statistics.  ``learner`` (a registered name) runs with ``args``: launched by the hand-off's coordinator, or on the plan
+    itself where there is no hand-off; its result is in ``learned``.
 
     With a registry, a cached full result is used first, then a cached map, else pass 1 runs.  ``keep`` (full or map) stores
     what was made.  Reused codes may have gaps where the new result lacks values; ``compact`` closes them, for recoded columns.
@@ -66,7 +75,17 @@ def build(spark: SparkSession, sql: str, spec: TransformSpec, registry: reuse.Re
         own = [c for c, k in spec.codings.items() if k == "recode" and c in out.columns]
         out = recode.compact(out, own) if own else out
         steps.append("codes closed up")
-    return Pipeline(out, fitted, tuple(steps))
+    learned = stats = None
+    if learner is not None and learner not in learn.LEARNERS:
+        raise KeyError(f"no learner {learner!r}; there are {sorted(learn.LEARNERS)}")
+    if handoff is not None:
+        out, stats, learned = send(out, handoff, learner, args)
+        steps.append(f"handed over: {handoff.n} producers, {handoff.consumers} consumers")
+    elif learner is not None:
+        learned = learn.run(learner, out, **dict(args or {}))
+    if learner is not None:
+        steps.append(f"learner {learner}, launched by the {'coordinator' if handoff else 'driver'}")
+    return Pipeline(out, fitted, tuple(steps), learned, stats)
 
 
 def to_sql(sql: str, codes: dict[str, list[str]], dummies: tuple[str, ...] = ()) -> str:

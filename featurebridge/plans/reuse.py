@@ -121,8 +121,15 @@ class Registry:
 
     def rows(self) -> DataFrame:
         schema = "id string, kind string, query string, spec string, location string, fingerprint string, rows long, created double, pinned boolean"
-        fs, where = self._fs(f"{self.location}/entries")
-        return self.spark.read.schema(schema).json(f"{self.location}/entries") if fs.exists(where) else self.spark.createDataFrame([], schema)
+        now = self._versions()
+        return self.spark.read.schema(schema).json(f"{self.location}/entries-{now[-1]}") if now else self.spark.createDataFrame([], schema)
+
+    def _versions(self) -> list[int]:
+        """The versions of the list of entries that were written to their end, in order; the last one counts."""
+        fs, where = self._fs(self.location)
+        names = [s.getPath().getName() for s in fs.listStatus(where)] if fs.exists(where) else []
+        found = sorted(int(n[8:]) for n in names if n.startswith("entries-"))
+        return [v for v in found if fs.exists(self._fs(f"{self.location}/entries-{v}/_SUCCESS")[1])]
 
     def _add(self, kind: str, q: PrepQuery, spec: TransformSpec, df: DataFrame, mark: str) -> str:
         key = uuid.uuid4().hex
@@ -130,7 +137,8 @@ class Registry:
         df.write.parquet(path)
         n = self.spark.read.parquet(path).count()
         row = [(key, kind, q.json(), spec.json(), path, mark, n, time.time(), False)]
-        self.spark.createDataFrame(row, self.rows().schema).coalesce(1).write.mode("append").json(f"{self.location}/entries")
+        now = self._versions() or [0]
+        self.spark.createDataFrame(row, self.rows().schema).coalesce(1).write.mode("append").json(f"{self.location}/entries-{now[-1]}")
         return key
 
     def store_full(self, q: PrepQuery, fitted: FittedTransform, result: DataFrame, mark: str) -> str:
@@ -146,11 +154,13 @@ class Registry:
         return self.rows().select("id", "kind", "rows", "created", "pinned", "location")
 
     def _rewrite(self, keep: DataFrame) -> None:
-        left = keep.collect()
-        fs, where = self._fs(f"{self.location}/entries")
-        fs.delete(where, True)
-        if left:
-            self.spark.createDataFrame(left, keep.schema).coalesce(1).write.mode("append").json(f"{self.location}/entries")
+        """A new version of the list, whole before the old ones go: whatever fails in between, one of them counts."""
+        left, old = keep.collect(), self._versions()
+        new = f"{self.location}/entries-{old[-1] + 1 if old else 0}"
+        self.spark.createDataFrame(left, keep.schema).coalesce(1).write.mode("overwrite").json(new)
+        for v in old:
+            fs, where = self._fs(f"{self.location}/entries-{v}")
+            fs.delete(where, True)
 
     def pin(self, key: str) -> None:
         self._rewrite(self.rows().withColumn("pinned", F.col("pinned") | (F.col("id") == key)))

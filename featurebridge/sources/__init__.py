@@ -29,6 +29,8 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     """A new path in the folder that driver and executors share (``spark.checkpoint.dir``; an own one where that is unset)."""
     shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not shared:
+        if spark.sparkContext.getConf().get("spark.master", "local").split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         app = spark.sparkContext.applicationId
         if app not in _OWN:
             _OWN[app] = tempfile.mkdtemp(prefix="featurebridge-")
@@ -44,6 +46,17 @@ def materialise(df: DataFrame, name: str = "step") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def read_jdbc(spark: SparkSession, url: str, table: str, column: str | None = None, lower: int = 0, upper: int = 0, parts: int = 1, **properties: str) -> DataFrame:
+    """A table or ``(SELECT ...) alias`` of an external SQL engine, whose driver must be on the class path.
+
+    With ``column`` (numeric) it is read in ``parts`` ranges side by side; rows outside ``lower`` to ``upper`` go to the outer ones.
+    Filters and columns are pushed to the engine.
+    """
+    if column is None:
+        return spark.read.jdbc(url, table, properties=properties)
+    return spark.read.jdbc(url, table, column=column, lowerBound=lower, upperBound=upper, numPartitions=parts, properties=properties)
+
+
 def write_text_rows(df: DataFrame, path: str, sep: str = ",") -> None:
     """The experiment's storage: delimited text, no header."""
     df.write.mode("overwrite").option("sep", sep).option("nullValue", "\\N").csv(path)

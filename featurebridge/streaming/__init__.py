@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators import recode
 from ..sources import load, scratch_path
@@ -18,13 +21,44 @@ def event_stream(spark: SparkSession, sf_dir: str, files_at_once: int = 1) -> Da
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def drain(stream: DataFrame, mode: str = "append", path: str | None = None) -> DataFrame:
-    """Run a stream over what is there and return its rows (append mode) from the files it wrote."""
+def drain(stream: DataFrame, mode: str = "append", path: str | None = None, key: Sequence[str] = ()) -> DataFrame:
+    """Run a stream over what is there and return its rows from the files it wrote.
+
+    ``append``: every row once.  ``complete``: the whole result of the last batch.  ``update``: of the rows with equal ``key`` the
+    one of the latest batch.  The last two are written batch by batch under its number, and a batch that runs again replaces its
+    own rows.
+    """
     spark = stream.sparkSession
     path = path or scratch_path(spark, "stream")
-    run = stream.writeStream.outputMode(mode).trigger(availableNow=True).format("parquet").option("checkpointLocation", f"{path}.checkpoint").option("path", path).start()
-    run.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(path)
+    out = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{path}.checkpoint")
+    if mode == "append":
+        out.format("parquet").option("path", path).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(path)
+    out.foreachBatch(lambda rows, k: rows.write.mode("overwrite").parquet(f"{path}/batch={k}")).start().awaitTermination()
+    told = spark.read.option("basePath", path).parquet(path)
+    columns = [F.col(f"`{c}`") for c in stream.columns]
+    if mode == "complete":
+        return told.where(F.col("batch") == told.agg(F.max("batch")).first()[0]).select(*columns)
+    latest = told.groupBy(*key).agg(F.max_by(F.struct(*columns), "batch").alias("row"))
+    return latest.select("row.*")
+
+
+def running_totals(events: DataFrame) -> DataFrame:
+    """(event_id, event_type, place, running): each event's place and running sum within its type, kept as state over batches.
+
+    A custom stateful operator: a type's events of one batch are taken in the order of event_id, after those of earlier batches.
+    The state of a type is a count and a sum.
+    """
+
+    def advance(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, total = state.get if state.exists else (0, 0.0)
+        rows = pd.concat(list(parts)).sort_values("event_id", ignore_index=True)
+        sums = total + rows["value"].fillna(0.0).cumsum()
+        yield pd.DataFrame({"event_id": rows["event_id"], "event_type": key[0], "place": np.arange(n + 1, n + len(rows) + 1), "running": sums.round(3)})
+        state.update((n + len(rows), float(sums.iloc[-1]) if len(rows) else total))
+
+    own = events.select("event_id", "event_type", "value").groupBy("event_type")
+    return own.applyInPandasWithState(advance, "event_id long, event_type string, place long, running double", "n long, total double", "append", GroupStateTimeout.NoTimeout)
 
 
 def windowed_counts(events: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "10 minutes") -> DataFrame:

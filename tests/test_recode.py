@@ -138,3 +138,39 @@ def test_dummy_forms(spark):
     assert {r.x: tuple(int(v) for v in r.c.toArray()) for r in coding.dummy(df, {"c": 3}, form="vector").collect()} == flags
     assert coding.dummy(df, {"c": 3}, drop="first").columns == ["c_2", "c_3", "x"]
     assert coding.level_names("c", 3, ["a b", "a-b", "!"]) == ["c_a_b_1", "c_a_b_2", "c_blank"]
+
+
+def test_names_that_clash(spark):
+    """Columns of the names that lookups might use are left alone."""
+    df = spark.createDataFrame([("a", "keep", 7, 1), ("b", "this", 8, 2)], "x string, __x string, __code0 int, __salt int")
+    for strategy in ("map", "broadcast", "shuffle"):
+        got = recode.apply_codes(df, recode.fit_map(df, ["x"]), ["x"], strategy=strategy)
+        assert got.columns == df.columns and sorted(map(tuple, got.collect())) == [(1, "keep", 7, 1), (2, "this", 8, 2)]
+    back = recode.invert(got, recode.fit_map(df, ["x"]), ["x"])
+    assert sorted(map(tuple, back.collect())) == sorted(map(tuple, df.collect()))
+
+
+def test_rows_with_maps_are_salted(spark):
+    df = spark.range(50).select(F.concat(F.lit("v"), F.col("id") % 3).alias("x"), F.create_map(F.lit("k"), "id").alias("m"), "id")
+    got = recode.apply_codes(df, recode.fit_map(df, ["x"]), ["x"], strategy="shuffle")
+    assert got.count() == 50 and {r.x for r in got.select("x").collect()} == {1, 2, 3}
+
+
+@pytest.mark.parametrize("order", ["value", "frequency", "first_seen"])
+def test_large_domains_are_numbered_side_by_side(spark, monkeypatch, order):
+    df = spark.range(400).select("id", F.concat(F.lit("v"), F.pmod(F.xxhash64("id"), F.lit(60))).alias("x"), F.when(F.col("id") % 7 > 0, F.col("id") % 5).alias("y"))
+    want = sorted(map(tuple, recode.fit_map(df, ["x", "y"], order, "id", nulls=True).collect()), key=str)
+    monkeypatch.setattr(recode, "MOST_COLLECTED", 5)
+    assert sorted(map(tuple, recode.fit_map(df, ["x", "y"], order, "id", nulls=True).collect()), key=str) == want
+    counted = recode.domains(df, ["x", "y"], counts=order == "frequency", key="id" if order == "first_seen" else None, nulls=True)
+    assert sorted(map(tuple, recode.assign_codes(counted, order).collect()), key=str) == want
+
+
+def test_wide_codings_are_refused(spark, monkeypatch):
+    from featurebridge.operators import transform
+
+    monkeypatch.setattr(transform, "MOST_COLUMNS", 3)
+    df = spark.range(4).select(F.col("id").cast("string").alias("x"))
+    with pytest.raises(ValueError, match="4 columns"):
+        transform.fit(df, transform.TransformSpec({"x": "dummy"}))
+    assert transform.fit(df, transform.TransformSpec({"x": "array"})).apply(df).count() == 4

@@ -128,3 +128,18 @@ def test_compact_closes_gaps(tables, sf):
     for c in ("c_mktsegment", "o_orderstatus"):
         codes = sorted(r[0] for r in dense.select(c).distinct().collect())
         assert codes == list(range(1, len(codes) + 1))
+
+
+def test_registry_survives_a_crash(spark, tables, sf):
+    """A rewrite that stops half-way leaves the old list in force; the next one replaces both."""
+    registry = reuse.Registry(spark)
+    pipeline.build(spark, w.PREP["b"], w.SVM, registry, keep="map")
+    key = registry.list().first().id
+    fs, where = registry._fs(f"{registry.location}/entries-7/part-0")
+    fs.create(where).close()  # begun, never committed
+    assert registry.list().count() == 1
+    registry.pin(key)
+    again = reuse.Registry(spark, registry.location)
+    assert again.list().first().pinned
+    with pytest.raises(ValueError, match="pinned"):
+        again.drop(key)
