@@ -6,10 +6,12 @@ hash into K = D + 1 + slack parts, so two such nodes agree in more than ``slack`
 nodes in one tile.  A passage that many texts share does not make a tile, as a part also holds shingles of the rest of the text.
 
 A tile is not expanded into rows of pairs.  Its members hang on one of them, first within the task that reads the texts, then
-across tasks; those links are checked, and what they join is done.  In tiles that still hold different components all pairs
-across components are compared by size and bitmap inside tasks, in blocks of bounded size, and those that pass are checked too:
-no link between different components goes unseen, so the components are exact.
+across tasks; those links are checked, and what they join is done.  In tiles that still hold different components (torn tiles)
+all pairs across components are compared by size and bitmap inside tasks, in blocks of bounded size, and those that pass are
+checked too: no link between different components goes unseen, so the components are exact.  Torn tiles that hold the same
+smallest component go to one bucket, where a node's bitmap stands once however many of them it is in.
 Every check compares the sizes, then bounds the overlap by the bits of hashed bitmaps, then intersects the arrays.
+Each written step is deleted as soon as the steps that read it are written.
 """
 
 from __future__ import annotations
@@ -23,12 +25,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import connected_components, few_ids, materialise
-from .textvec import LOWER, SPACED, chunks, gram_hashes, mix, span_hashes, word_spans
+from .common import Steps, connected_components, drop_rows, few_ids, text_key
+from .textvec import LOWER, SPACED, chunks, give_back, gram_hashes, mix, span_hashes, tidy, word_spans
 
 BITMAP_WORDS = 16
-_FLUSH = 4_000_000
+_FLUSH = 1_000_000
 BLOCK = 4096
+#: Bytes of signatures that a bucket holds about; more of them make more buckets.
+BUCKET_BYTES = 8 << 20
+#: Rows of torn tiles with the same smallest component that one bucket takes; what is over goes to further buckets.
+MOST_TOGETHER = 200_000
+#: Smallest tiles that a node names, by which two nodes of several torn tiles mostly know the one to meet in.
+SKETCH = 12
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, n: int) -> list[np.ndarray]:
@@ -52,12 +60,18 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, n: int) -> list[np.ndarr
     return sets
 
 
-def node_of(shingles: np.ndarray) -> int:
-    """A 63-bit name of a shingle set: equal sets have equal names."""
+def node_of(shingles: np.ndarray, clashes: frozenset = frozenset()) -> int:
+    """A 63-bit name of a shingle set: equal sets have equal names.  Names in ``clashes`` are told apart by 64 bits more."""
     spread = mix(shingles)
     both = np.array([spread.sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(spread + np.uint64(1)))], np.uint64)
     both = mix(both + np.array([1, 2], np.uint64) * np.uint64(len(shingles)))
-    return int(both[0] ^ mix(both[1:])[0]) >> 1
+    name = int(both[0] ^ mix(both[1:])[0]) >> 1
+    return int(mix(np.array([check_of(shingles)], np.uint64) + np.uint64(name))[0]) >> 1 if name in clashes else name
+
+
+def check_of(shingles: np.ndarray) -> int:
+    """64 further bits of a shingle set, independent of its name."""
+    return int(mix(np.array([mix(mix(shingles) ^ np.uint64(0xA0761D6478BD642F)).sum(dtype=np.uint64)], np.uint64))[0])
 
 
 def bitmap(shingles: np.ndarray) -> bytes:
@@ -110,7 +124,8 @@ class Bands:
 
 
 def tile_signatures(shingles: np.ndarray, bands: Bands) -> np.ndarray:
-    """Signatures of all tiles of a set: hashes of (band, part number, the part's shingles).
+    """Signatures of all tiles of a set: 48-bit hashes of (band, part number, the part's shingles); equal hashes of unequal
+    parts only bring more candidates.
 
     Empty parts are left out unless there are more of them than the slack: two sets agree in more parts than the slack, so if
     either has no more empty parts than that, a part with shingles is among those.
@@ -130,7 +145,7 @@ def tile_signatures(shingles: np.ndarray, bands: Bands) -> np.ndarray:
         count = np.bincount(part, minlength=k)
         sig = mix(total + mix(np.arange(k, dtype=np.uint64) * np.uint64(1 << 20) + np.uint64(band)) + count.astype(np.uint64))
         out.append(sig if (count == 0).sum() > slack else sig[count > 0])
-    return np.concatenate(out) if out else np.zeros(0, np.uint64)
+    return np.concatenate(out) >> np.uint64(16) if out else np.zeros(0, np.uint64)
 
 
 def _star(sigs: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -145,65 +160,124 @@ def _star(sigs: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return s[first], n[first], np.stack([s[hang].view(np.int64), lead[hang], n[hang]], axis=1)
 
 
+def _pack(sigs: np.ndarray, nodes: np.ndarray) -> tuple[bytes, bytes, bytes]:
+    """Six bytes a signature, the distinct nodes, and which of them each signature has."""
+    names, which = np.unique(nodes, return_inverse=True)
+    return np.ascontiguousarray(sigs, "<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes(), names.tobytes(), which.astype(np.uint16 if len(names) <= 1 << 16 else np.uint32).tobytes()
+
+
+def _unpack(sigs: bytes, names: bytes, which: bytes) -> tuple[np.ndarray, np.ndarray]:
+    m = len(sigs) // 6
+    wide = np.zeros((m, 8), np.uint8)
+    wide[:, :6] = np.frombuffer(sigs, np.uint8).reshape(m, 6)
+    own = np.frombuffer(which, np.uint16 if len(which) == 2 * m else np.uint32)
+    return wide.view("<u8").reshape(m), np.frombuffer(names, np.int64)[own]
+
+
+def _nodes(texts: DataFrame, n: int, num: int, den: int, steps: Steps) -> tuple[DataFrame, DataFrame, frozenset]:
+    """(doc_id, key, n_shingles, node) of every row, (node, least, size, bits, parts) of every node with an id, and clashing names.
+
+    ``parts`` is how many signatures a node has at most.  A clash (one name for two sets) is expected once in 2^63 pairs; the few
+    names that have one are told to whatever names sets, so that sets stay apart.
+    """
+
+    def sizer(clashes: frozenset):
+        @tidy
+        def sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            bands = Bands(num, den)
+            for batch in batches:
+                rows: tuple[list, ...] = ([], [], [], [], [])
+                for _, _, data, offsets in chunks(batch.column(2)):
+                    for s in shingle_sets(data, offsets, n):
+                        own = bands.band(len(s)) if len(s) else 0
+                        parts = sum(bands.parts(b)[0] for b in (own, own - 1) if b >= 0)
+                        told = (len(s), node_of(s, clashes), check_of(s) >> 1, bitmap(s), parts) if len(s) else (0, None, None, None, None)
+                        for column, v in zip(rows, told, strict=True):
+                            column.append(v)
+                yield pa.record_batch([batch.column(0), batch.column(1), *(pa.array(x, pa.int64()) for x in rows[:3]), pa.array(rows[3], pa.binary()), pa.array(rows[4], pa.int64())], names=["doc_id", "key", "n_shingles", "node", "check", "bits", "parts"])
+
+        return texts.mapInArrow(sizes, "doc_id long, key binary, n_shingles long, node long, check long, bits binary, parts long")
+
+    def nodes_of(known: DataFrame) -> DataFrame:
+        named = known.where("node IS NOT NULL AND doc_id IS NOT NULL").groupBy("node")
+        told = named.agg(F.min("doc_id").alias("least"), F.max(F.struct("n_shingles", "bits", "parts")).alias("x"), F.min("check").alias("low"), F.max("check").alias("high"))
+        return told.select("node", "least", F.col("x.n_shingles").alias("size"), "x.bits", "x.parts", (F.col("low") != F.col("high")).alias("clash"))
+
+    known = steps.write(sizer(frozenset()), "shingle-nodes")
+    nodes = steps.write(nodes_of(known), "nodes")
+    clashes = frozenset(r.node for r in nodes.where("clash").select("node").limit(MOST_CLASHES + 1).collect())
+    if len(clashes) > MOST_CLASHES:
+        raise RuntimeError("more shingle sets share a name than can be told apart")
+    if clashes:
+        known = steps.write(sizer(clashes), "shingle-nodes")
+        nodes = steps.write(nodes_of(known), "nodes")
+    return known.drop("check", "bits", "parts"), nodes.drop("clash"), clashes
+
+
+#: Names of more than one shingle set that are told apart at most; at 63 bits some 10^12 different texts have as many.
+MOST_CLASHES = 100_000
+
+
+def _grouped(docs: DataFrame, n: int, num: int, den: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, key, n_shingles, node) of every row and (node, group) of every node; both written."""
+    steps = Steps(docs.sparkSession)
+    texts = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), text_key(F.col(f"`{text_col}`")).alias("key"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    known, nodes, clashes = _nodes(texts, n, num, den, steps)
+    links = _links(texts.where("doc_id IS NOT NULL").select("doc_id", "text"), nodes, clashes, n, num, den, steps)
+    labels = connected_components(links, into=steps).withColumnRenamed("node", "of_node")
+    named = nodes.join(labels, nodes["node"] == labels["of_node"], "left").select("node", F.coalesce("component", "node").alias("group"))
+    known, named = Steps(docs.sparkSession).write(known, "known"), Steps(docs.sparkSession).write(named, "groups")
+    steps.drop()
+    return known, named
+
+
 def linked_components(docs: DataFrame, n: int, num: int, den: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id: texts link when den * intersection >= num * union of their n-word shingle sets.
 
     A-Z are lower-cased and words are what ASCII white space separates; see ``shingle_sets`` for short texts.  component_id is
     the smallest id that links reach.  A text without words, or null, is linked with nothing, not even its like.  Repeated rows
-    each give a row.  A row without an id is linked with
-    nothing.
+    each give a row, ids may repeat with other texts.  A row without an id is linked with nothing.  Other columns are ignored,
+    whatever their names; an empty table gives no rows.
     Shingles are 64-bit hashes; sets are compared by all of them.
     """
-    spark = docs.sparkSession
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    known, named = _grouped(docs, n, num, den, id_col, text_col)
+    linked = known.where("node IS NOT NULL AND doc_id IS NOT NULL")
+    named = named.withColumnRenamed("node", "of_node")
+    least = linked.select("node", "doc_id").groupBy("node").agg(F.min("doc_id").alias("least")).join(named, F.col("node") == F.col("of_node")).groupBy("group").agg(F.min("least").alias("component_id"))
+    told = Steps(docs.sparkSession).write(named.join(least.withColumnRenamed("group", "of_group"), F.col("group") == F.col("of_group")).select("of_node", "component_id"), "component-ids")
+    found = linked.join(told, linked["node"] == told["of_node"]).select("doc_id", "n_shingles", "component_id")
+    return found.unionByName(known.where("node IS NULL OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
-    def sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows: tuple[list, ...] = ([], [], [])
-            for _, _, data, offsets in chunks(batch.column(1)):
-                for s in shingle_sets(data, offsets, n):
-                    for column, v in zip(rows, (len(s), node_of(s) if len(s) else None, bitmap(s) if len(s) else None), strict=True):
-                        column.append(v)
-            yield pa.record_batch([batch.column(0), pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.binary())], names=["doc_id", "n_shingles", "node", "bits"])
-
-    known = materialise(texts.mapInArrow(sizes, "doc_id long, n_shingles long, node long, bits binary"), "shingle-nodes")
-    nodes = materialise(known.where("node IS NOT NULL AND doc_id IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("least"), F.max(F.struct("n_shingles", "bits")).alias("x")).select("node", "least", F.col("x.n_shingles").alias("size"), "x.bits"), "nodes")
-    links = _links(texts.where("doc_id IS NOT NULL"), nodes, n, num, den)
-    labels = connected_components(links).withColumnRenamed("node", "of_node")
-    named = nodes.join(labels, nodes["node"] == labels["of_node"], "left").select("node", "least", F.coalesce("component", "node").alias("group"))
-    least = named.groupBy("group").agg(F.min("least").alias("component_id"))
-    named = named.join(least, "group").select(F.col("node").alias("of_node"), "component_id")
-    out = known.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("node")).alias("node")).join(named, F.col("node") == F.col("of_node"), "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
-
-
-def _tiles(texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
+
+def _tiles(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num: int, den: int) -> DataFrame:
     """(sig, lead, member) of all tiles with more than one node; members hang on leads, those on others, up to one for the tile.
 
     The texts' tasks hand on one row a bucket: the signatures of the bucket with one node each.  A bucket so gets each
-    signature once from each task at most, however many texts share it.
+    signature once from each task at most, however many texts share it.  The buckets are as many as the signatures, counted
+    beforehand, need at BUCKET_BYTES each.
     """
     spark = texts.sparkSession
-    buckets = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    total = nodes.agg(F.sum("parts")).first()[0] or 0
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-16 * total // BUCKET_BYTES))
 
     def deal(sigs: list[np.ndarray], nodes: list[int]) -> Iterator[pa.RecordBatch]:
-        s = np.concatenate(sigs) if sigs else np.zeros(0, np.uint64)
-        v = np.repeat(np.array(nodes, np.int64), [len(x) for x in sigs]) if sigs else np.zeros(0, np.int64)
+        s, v = np.concatenate(sigs), np.repeat(np.array(nodes, np.int64), [len(x) for x in sigs])
         s, v, hung = _star(s, v)
         bucket = (mix(s) % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
-        cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
-        s, v = s[order], v[order]
+        s, v, bucket = s[order], v[order], bucket[order]
         own = (mix(hung[:, 2].astype(np.uint64)) % np.uint64(buckets)).astype(np.int64)  # they only pass through, so any bucket will do
-        rows: tuple[list, ...] = ([], [], [], [])
-        for b in range(buckets):
-            part = slice(cuts[b], cuts[b + 1])
-            mine = np.ascontiguousarray(hung[own == b]).tobytes()
-            if cuts[b] < cuts[b + 1] or mine:
-                for column, x in zip(rows, (b, s[part].tobytes(), v[part].tobytes(), mine), strict=True):
-                    column.append(x)
-        yield pa.record_batch([pa.array(rows[0], pa.int64()), *(pa.array(x, pa.binary()) for x in rows[1:])], names=["bucket", "sigs", "nodes", "hung"])
-
+        order = np.argsort(own, kind="stable")
+        hung, own = hung[order], own[order]
+        rows: tuple[list, ...] = ([], [], [], [], [])
+        for b in np.union1d(bucket, own).tolist():
+            part = slice(*np.searchsorted(bucket, [b, b + 1]))
+            mine = slice(*np.searchsorted(own, [b, b + 1]))
+            for column, x in zip(rows, (b, *_pack(s[part], v[part]), hung[mine].tobytes()), strict=True):
+                column.append(x)
+        yield pa.record_batch([pa.array(rows[0], pa.int64()), *(pa.array(x, pa.binary()) for x in rows[1:])], names=["bucket", "sigs", "names", "which", "hung"])
+
+    @tidy
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bands, sigs, nodes, held = Bands(num, den), [], [], 0
         for batch in batches:
@@ -211,7 +285,7 @@ def _tiles(texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
                 for s in shingle_sets(data, offsets, n):
                     if len(s) and len(own := tile_signatures(s, bands)):
                         sigs.append(own)
-                        nodes.append(node_of(s))
+                        nodes.append(node_of(s, clashes))
                         held += len(own)
                 if held > _FLUSH:
                     yield from deal(sigs, nodes)
@@ -220,12 +294,14 @@ def _tiles(texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
             yield from deal(sigs, nodes)
 
     def meet(rows: pd.DataFrame) -> pd.DataFrame:
-        sigs = np.concatenate([np.frombuffer(x, np.uint64) for x in rows["sigs"]])
-        nodes = np.concatenate([np.frombuffer(x, np.int64) for x in rows["nodes"]])
+        both = [_unpack(*x) for x in zip(rows["sigs"], rows["names"], rows["which"], strict=True)]
         hung = np.concatenate([np.frombuffer(x, np.int64).reshape(-1, 3) for x in rows["hung"]])
-        return pd.DataFrame(np.concatenate([_star(sigs, nodes)[2], hung]), columns=["sig", "lead", "member"])
+        links = _star(*(np.concatenate(x) for x in zip(*both, strict=True)))[2]
+        del both
+        give_back()
+        return pd.DataFrame(np.concatenate([links, hung]), columns=["sig", "lead", "member"])
 
-    dealt = texts.select("text").mapInArrow(sign, "bucket long, sigs binary, nodes binary, hung binary")
+    dealt = texts.select("text").mapInArrow(sign, "bucket long, sigs binary, names binary, which binary, hung binary")
     return dealt.groupBy("bucket").applyInPandas(meet, "sig long, lead long, member long")
 
 
@@ -241,24 +317,27 @@ def _overlap_bound(x: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray) -
     return np.minimum(x - np.bitwise_count(a & ~b).sum(axis=1, dtype=np.int64), y - np.bitwise_count(b & ~a).sum(axis=1, dtype=np.int64))
 
 
-def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
+def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, clashes: frozenset, n: int, num: int, den: int, steps: Steps) -> DataFrame:
     """Those of ``pairs`` (a, b) whose sets reach the threshold."""
     side = lambda x: nodes.select(F.col("node").alias(x), F.col("size").alias(f"{x}_size"), F.col("bits").alias(f"{x}_bits"), F.col("least").alias(f"{x}_doc"))
 
+    @tidy
     def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             yield batch.select(["a", "b", "a_doc", "b_doc"]).filter(pa.array(_could_link(batch, num, den)))
 
     near = pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(bound, "a long, b long, a_doc long, b_doc long")
-    near = materialise(near, "near-pairs")
-    wanted = few_ids(materialise(near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")).distinct(), "wanted"))
+    near = steps.write(near, "near-pairs")
+    wanted = few_ids(steps.write(near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")).distinct(), "wanted"))
 
+    @tidy
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for first, last, data, offsets in chunks(batch.column(1)):
+            for _, _, data, offsets in chunks(batch.column(1)):
                 sets = shingle_sets(data, offsets, n)
-                yield pa.record_batch([pa.array([node_of(s) if len(s) else None for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "shingles"])
+                yield pa.record_batch([pa.array([node_of(s, clashes) if len(s) else None for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "shingles"])
 
+    @tidy
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = np.zeros(batch.num_rows, bool)
@@ -271,80 +350,117 @@ def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, n: int, num:
             yield pa.record_batch(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep))
 
     sets = texts.join(wanted, texts["doc_id"] == wanted["__doc"], "left_semi").mapInArrow(shingles, "node long, shingles binary")
-    sets = materialise(sets.where("node IS NOT NULL").groupBy("node").agg(F.max("shingles").alias("shingles")), "shingle-sets")
+    sets = sets.where("node IS NOT NULL").groupBy("node").agg(F.max("shingles").alias("shingles"))  # both joins read one exchange of it
     side = lambda x: sets.select(F.col("node").alias(x), F.col("shingles").alias(f"{x}_set"))
     full = near.select("a", "b").join(side("a"), "a").join(side("b"), "b").select("a", "b", "a_set", "b_set")
-    return materialise(full.mapInArrow(compare, "a long, b long"), "links-found")
+    return steps.write(full.mapInArrow(compare, "a long, b long"), "links-found")
 
 
-def _links(texts: DataFrame, nodes: DataFrame, n: int, num: int, den: int) -> DataFrame:
+def _links(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num: int, den: int, steps: Steps) -> DataFrame:
     """(a, b) links between nodes whose components are those of all links."""
-    tiles = materialise(_tiles(texts, n, num, den), "tiles")
+    spark = texts.sparkSession
+    tiles = steps.write(_tiles(texts, nodes, clashes, n, num, den), "tiles")
     pair = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
-    tried = materialise(tiles.select(*pair("lead", "member")).distinct(), "tried")
-    links = _verified(tried, nodes, texts, n, num, den)
+    tried = steps.write(tiles.select(*pair("lead", "member")).distinct(), "tried")
+    links = _verified(tried, nodes, texts, clashes, n, num, den, steps)
     # what the checked links leave apart: tiles with a link that failed between two components
-    labels = connected_components(links)
+    labels = connected_components(links, into=steps)
     label = lambda x: labels.select(F.col("node").alias(x), F.col("component").alias(f"{x}_group"))
     split = tried.join(label("a"), "a", "left").join(label("b"), "b", "left")
     split = split.where(F.coalesce("a_group", "a") != F.coalesce("b_group", "b")).select("a", "b")
-    torn = tiles.join(split.withColumnsRenamed({"a": "__a", "b": "__b"}), (F.least("lead", "member") == F.col("__a")) & (F.greatest("lead", "member") == F.col("__b"))).select(F.col("sig").alias("__sig")).distinct()
-    torn = materialise(torn, "torn-tiles")
+    across = (F.least("lead", "member") == F.col("__a")) & (F.greatest("lead", "member") == F.col("__b"))
+    torn = steps.write(tiles.join(split.withColumnsRenamed({"a": "__a", "b": "__b"}), across).select(F.col("sig").alias("__sig")).distinct(), "torn-tiles")
     if torn.isEmpty():
         return links
     members = tiles.join(torn, tiles["sig"] == torn["__sig"], "left_semi").select("sig", F.explode(F.array("lead", "member")).alias("node")).distinct()
-    told = nodes.select(F.col("node").alias("__node"), "size", "bits")
-    members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").join(told, F.col("node") == F.col("__node"))
-    members = members.select("sig", "node", F.coalesce("component", "node").alias("group"), "size", "bits")
-    own = members.groupBy("node").agg(F.collect_list("sig").alias("sigs"))  # as many as the node has parts at most
-    members = materialise(members.join(own, "node"), "torn-members")
-    rest = _pairs_across(members, num, den).distinct().join(tried, ["a", "b"], "left_anti")
-    return links.union(_verified(rest, nodes, texts, n, num, den))
-
-
-def _pairs_across(members: DataFrame, num: int, den: int) -> DataFrame:
-    """(a, b) of one tile and different components that sizes and bitmaps let pass, compared inside tasks.
-
-    Only pairs that pass become rows, each in the first of the torn tiles (``sigs``) that hold both.  A tile of more than BLOCK members is cut into blocks by a hash of the node, and every two
-    blocks meet in a place of their own, so no task holds more than two blocks of one tile at once.
+    members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").select("sig", "node", F.coalesce("component", "node").alias("group"))
+    members = steps.write(members, "torn-members")
+    own = Steps(spark)
+    across = own.write(_pairs_across(members, nodes, num, den, own).distinct(), "pairs-across")
+    rest = across.join(tried, ["a", "b"], "left_anti")
+    links = steps.write(links.union(_verified(rest, nodes, texts, clashes, n, num, den, steps)), "links")
+    own.drop()
+    return links
+
+
+def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, steps: Steps) -> DataFrame:
+    """(a, b) of one torn tile and different components that sizes and bitmaps let pass, compared inside tasks.
+
+    Torn tiles go to buckets by the smallest component they hold, those of one such component to several if their rows are over
+    MOST_TOGETHER; a bucket has one row a node with the tiles it is in.  Only pairs that pass become rows, once a bucket, and
+    not where the SKETCH smallest tiles of both tell of a smaller one that holds them.  A tile of more than BLOCK members is cut
+    into blocks by a hash of the node, and every two blocks meet in a place of their own, so no task holds more than two blocks
+    of such a tile at once.
     """
-    buckets = 2 * max(8, int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    blocks = members.groupBy("sig").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    dealt = members.join(blocks, "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    spark = members.sparkSession
+    tiles = steps.write(members.groupBy("sig").agg(F.min("group").alias("label"), F.count(F.lit(1)).alias("rows")), "torn-sizes")
+    together = tiles.groupBy(F.col("label").alias("of_label")).agg(F.ceil(F.sum("rows") / MOST_TOGETHER).alias("places")).where("places > 1")
+    together = steps.write(together, "torn-labels")
+    spread = F.xxhash64("label", F.pmod(F.xxhash64("sig"), F.coalesce("places", F.lit(1))))
+    tiles = steps.write(tiles.join(together, tiles["label"] == together["of_label"], "left").select(F.col("sig").alias("of_sig"), F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"), spread.alias("spot")), "torn-places")
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-members.count() // MOST_TOGETHER))
+    dealt = members.join(tiles, members["sig"] == tiles["of_sig"]).withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    place = F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other"))
-    dealt = dealt.select(place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), "node", "group", "size", "bits", "sig", "sigs", F.pmod(place, F.lit(buckets)).alias("bucket"))
+    place = F.when(F.col("blocks") > 1, F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other"))).otherwise(0)
+    dealt = dealt.select("node", "group", "sig", place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), F.pmod(F.when(F.col("blocks") > 1, place).otherwise(F.col("spot")), F.lit(buckets)).alias("bucket"))
+    dealt = dealt.groupBy("node", "group", "bucket", "place", "side", "inner").agg(F.collect_list("sig").alias("sigs"))  # as many as the node has parts at most
+    first = members.groupBy(F.col("node").alias("of_node")).agg(F.slice(F.sort_array(F.collect_list("sig")), 1, SKETCH).alias("first"))
+    told = nodes.join(first, nodes["node"] == first["of_node"]).select("of_node", "size", "bits", "first")
+    dealt = dealt.join(told, dealt["node"] == told["of_node"]).drop("of_node")
 
     def compare(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["place", "node"], kind="stable", ignore_index=True)
+        many = rows["sigs"].map(len).to_numpy()
+        row = np.repeat(np.arange(len(rows)), many)
+        sig = np.concatenate(rows["sigs"].to_list()).astype(np.int64)
+        order = np.lexsort((rows["node"].to_numpy()[row], sig, rows["place"].to_numpy()[row]))
+        row, sig = row[order], sig[order]
         place, node, group, size, side, inner = (rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner"))
         bits = np.frombuffer(b"".join(rows["bits"]), np.uint64).reshape(-1, BITMAP_WORDS)
-        sig, sigs = rows["sig"].to_numpy(), rows["sigs"].map(frozenset)
-        last = np.append(np.flatnonzero(place[1:] != place[:-1]), len(place) - 1)
-        after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(place))  # members of the same place that follow
+        least = np.full((len(rows), SKETCH), -1, np.int64)
+        for k, x in enumerate(rows["first"]):
+            least[k, : len(x)] = x
+        last = np.append(np.flatnonzero((place[row[1:]] != place[row[:-1]]) | (sig[1:] != sig[:-1])), len(row) - 1)
+        after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(row))  # members of the same tile and place that follow
         found, active, step = [], np.flatnonzero(after > 0), 1
         while len(active):
-            x, y = active, active + step
+            x, y = row[active], row[active + step]
             fit = (group[x] != group[y]) & (inner[x] | (side[x] != side[y])) & (np.minimum(size[x], size[y]) * den >= np.maximum(size[x], size[y]) * num)
-            x, y = x[fit], y[fit]
+            x, y, here = x[fit], y[fit], sig[active[fit]]
             if len(x):
                 good = _overlap_bound(size[x], bits[x], size[y], bits[y]) * (den + num) >= (size[x] + size[y]) * num
-                x, y = x[good], y[good]
-                once = np.fromiter((min(sigs[i] & sigs[j]) == sig[i] for i, j in zip(x, y, strict=True)), bool, len(x))
-                found.append(np.stack([np.minimum(node[x[once]], node[y[once]]), np.maximum(node[x[once]], node[y[once]])], axis=1))
+                x, y, here = x[good], y[good], here[good]
+                for k in range(0, len(x), 1 << 15):
+                    i, j, at = x[k : k + (1 << 15)], y[k : k + (1 << 15)], here[k : k + (1 << 15)]
+                    met = ((least[i][:, :, None] == least[j][:, None, :]).any(axis=2) & (least[i] >= 0) & (least[i] < at[:, None])).any(axis=1)
+                    i, j = i[~met], j[~met]
+                    found.append(np.stack([np.minimum(node[i], node[j]), np.maximum(node[i], node[j])], axis=1))
+            if len(found) > 256:
+                found = [np.unique(np.concatenate(found), axis=0)]
             step += 1
             active = active[after[active] >= step]
         pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
+        give_back()
         return pd.DataFrame(pairs, columns=["a", "b"])
 
     return dealt.groupBy("bucket").applyInPandas(compare, "a long, b long")
 
 
-def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """``docs`` with one row of each group of near copies, that with the smallest id; rows without words or id all stay."""
-    found = linked_components(docs, n, num, den)
-    drop = few_ids(materialise(found.where("doc_id != component_id").select(F.col("doc_id").alias("__copy_id")).distinct(), "copies"))
-    return docs.join(drop, docs["doc_id"] == drop["__copy_id"], "left_anti")
+def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each group of near copies, that with the smallest id (of equal ids the smallest ``text_key``).
+
+    Rows without words or without an id all stay; of rows that repeat both id and text one stays.  All columns stay as they
+    are, whatever their names; an empty table stays empty.
+    """
+    known, named = _grouped(docs, n, num, den, id_col, text_col)
+    named = named.withColumnRenamed("node", "of_node")
+    linked = known.where("node IS NOT NULL AND doc_id IS NOT NULL").groupBy("doc_id", "key", "node").agg(F.count(F.lit(1)).alias("rows"))
+    linked = linked.join(named, linked["node"] == named["of_node"]).select("doc_id", "key", "rows", "group")
+    steps = Steps(docs.sparkSession)
+    linked = steps.write(linked, "grouped-rows")
+    first = linked.groupBy(F.col("group").alias("of_group")).agg(F.min(F.struct("doc_id", "key")).alias("first"))
+    told = linked.join(steps.write(first, "group-firsts"), F.col("group") == F.col("of_group"))
+    drop = Steps(docs.sparkSession).write(told.where(F.struct("doc_id", "key") != F.col("first")).select("doc_id", "key"), "copies")
+    return drop_rows(docs, drop, linked.where("rows > 1"), id_col, text_col)
 
 
 def op7_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .textvec import chunks
+from .textvec import chunks, tidy
 
 CAPACITY = 2048
 GROUP_ROWS = 200_000
@@ -40,7 +40,7 @@ class WordCoder:
     are encoded as a whole, and so is everything if the vocabulary has another normaliser or splitter.
     """
 
-    MOST_RUNS, MOST_PIECES = 600_000, 400_000
+    MOST_RUNS, MOST_PIECES = 400_000, 250_000
     _STEPS = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]
 
     def __init__(self, vocabulary: str):
@@ -105,6 +105,7 @@ def cut_pieces(docs: DataFrame, vocabulary_path: str, capacity: int = CAPACITY,
         vocabulary = docs.sparkSession.sparkContext.broadcast(f.read())
     last_id = array("I", [end_id]).tobytes()
 
+    @tidy
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = coder(vocabulary.value)
         for batch in batches:
@@ -238,8 +239,11 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-RESULT = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]
+#: bins and bound are those of the partition that settled the row: as many sequences as it made, and as few as it could make.
+RESULT = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", "bins", "bound"]
 
 
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every piece of every document and where it lies, with its partition's certificate; null and empty texts are one ``end_id``,
+    repeated rows are packed each."""
     return pack_documents(spark.read.parquet(f"{sf_dir}/documents.parquet"), default_vocabulary()).select(*RESULT)

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .labelled import remainder, training_texts
-from .textvec import ALNUM, LOWER, chunks, gram_hashes, mix, span_hashes
+from .textvec import ALNUM, LOWER, chunks, gram_hashes, mix, span_hashes, tidy
 
 FOLDS, HELD_OUT = 4, 2
 #: Rows that training reads at most.
@@ -218,6 +218,7 @@ def score_texts(docs: DataFrame, model, id_col: str = "doc_id", text_col: str =
     """(doc_id, score) of every row; ``model`` has scores(data, offsets).  Null and empty texts are scored as empty ones."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
+    @tidy
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = np.zeros(batch.num_rows)
@@ -239,15 +240,17 @@ def keep_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) ->
     model = docs.sparkSession.sparkContext.broadcast(fitted)
     schema, at = docs.schema, docs.columns.index("text")
 
+    @tidy
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = [model.value.scores(data, offsets) >= threshold for _, _, data, offsets in chunks(batch.column(at))]
-            yield batch.filter(pa.array(np.concatenate(keep) if keep else np.zeros(0, bool)))
+            for first, last, data, offsets in chunks(batch.column(at)):
+                yield batch.slice(first, last - first).filter(pa.array(model.value.scores(data, offsets) >= threshold))
 
     return docs.mapInArrow(run, schema)
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, held_out, score, predicted of every row; null and empty texts are scored as empty, a null id as held out by its text."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     scored = score_texts(docs, fit_quality(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
     held = remainder(F.col("doc_id"), FOLDS) == HELD_OUT

@@ -25,7 +25,49 @@ def test_exact_dedup(spark):
         r = got[i]
         assert (r.keep_id, r.group_size, r.kept, r.text_sha256) == (keep, len(same), i == keep, hashlib.sha256((text or "").encode()).hexdigest())
     assert sorted(r.doc_id or 0 for r in exact_dedup.drop_exact(docs_of(spark, ODD)).collect()) == [0, 3, 4, 6, 7, 9]
-    assert exact_dedup.exact_dedup(docs_of(spark, [])).count() == 0
+    assert exact_dedup.exact_dedup(docs_of(spark, [])).count() == 0 == exact_dedup.drop_exact(docs_of(spark, [])).count()
+
+
+REPEATS = [(1, "a"), (1, "unique"), (2, "a"), (3, "z"), (3, "z"), (None, "z"), (None, "q"), (None, "q"), (4, None), (4, ""), (5, "u" * 70_000), (None, "only")]
+
+
+@pytest.mark.parametrize("most_ids, copies", [(1_000_000, 1 << 16), (0, 1)])
+def test_exact_dedup_of_repeats(spark, monkeypatch, most_ids, copies):
+    """Each text keeps one row, whatever the ids; no text is lost, by broadcast or by shuffle."""
+    monkeypatch.setattr(common, "MOST_IDS", most_ids)
+    monkeypatch.setattr(common, "COPIES", copies)
+    got = exact_dedup.exact_dedup(docs_of(spark, REPEATS)).collect()
+    sha = lambda t: hashlib.sha256((t or "").encode()).hexdigest()
+    assert sorted((r.doc_id or 0, r.text_sha256) for r in got) == sorted((i or 0, sha(t)) for i, t in REPEATS)
+    for text in {t or "" for _, t in REPEATS}:
+        same = [i for i, t in REPEATS if (t or "") == text]
+        keep = max((i for i in same if i is not None), default=None)
+        own = [r for r in got if r.text_sha256 == sha(text)]
+        assert [r.doc_id for r in own if r.kept] == [keep] and {(r.keep_id, r.group_size) for r in own} == {(keep, len(same))}
+    docs = docs_of(spark, REPEATS)
+    left = exact_dedup.drop_exact(docs)
+    assert left.columns == docs.columns
+    assert sorted((r.doc_id or 0, r.text or "") for r in left.collect()) == sorted([(1, "unique"), (2, "a"), (3, "z"), (0, "q"), (4, ""), (5, "u" * 70_000), (0, "only")])
+
+
+def test_digest_index_is_guarded(spark):
+    """Reopened under other settings it keeps its buckets and finds every digest; a second writer is refused; no table stays."""
+    rows = [(k, f"text {k}") for k in range(300)]
+    index = exact_dedup.DigestIndex(spark, buckets=8)
+    exact_dedup.exact_dedup(docs_of(spark, rows), index=index)
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", "16")
+        again = exact_dedup.DigestIndex(spark, index.location)
+        got = exact_dedup.exact_dedup(docs_of(spark, [(k + 1000, t) for k, t in rows] + [(9, "new")]), index=again).collect()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert again.buckets == 8 and again.rows().count() == 301 and [r.doc_id for r in got if r.kept] == [9]
+    with pytest.raises(ValueError, match="8 buckets"):
+        exact_dedup.DigestIndex(spark, index.location, buckets=16)
+    with again._alone(), pytest.raises(RuntimeError, match="another writer"):
+        exact_dedup.exact_dedup(docs_of(spark, rows), index=exact_dedup.DigestIndex(spark, index.location))
+    assert not [t.name for t in spark.catalog.listTables() if t.name.startswith("digest_index")]
 
 
 def test_digest_index_lasts(spark):
@@ -34,8 +76,9 @@ def test_digest_index_lasts(spark):
     again = exact_dedup.DigestIndex(spark, first.location, buckets=4)
     got = {r.doc_id: (r.keep_id, r.kept) for r in exact_dedup.exact_dedup(docs_of(spark, [(8, "a"), (9, "c")]), index=again).collect()}
     assert got == {8: (1, False), 9: (9, True)} and again.rows().count() == 3
-    fresh = spark.createDataFrame([("q", 1, 1)], "digest string, keep_id long, group_size long").join(again.rows().select("digest").hint("merge"), "digest", "left_anti")
-    plan = fresh._jdf.queryExecution().executedPlan().toString()
+    with again.table() as name:
+        fresh = spark.createDataFrame([("q", 1, 1)], "digest string, keep_id long, group_size long").join(spark.table(name).select("digest").hint("merge"), "digest", "left_anti")
+        plan = fresh._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin" in plan and plan.count("Exchange") == 1  # the index side isn't shuffled
 
 
@@ -80,8 +123,13 @@ def test_url_equivalence(spark):
     ]
     df = spark.createDataFrame(pages, "page_id int, url string, html string")
     redirects = spark.createDataFrame([("http://e.site/r", "http://b.site/y"), ("http://e.site/r2?b=1", None)], "src string, dst string")
-    got = {r.page_id: r.verdict for r in url_filter.judge_urls(df, redirects=redirects).collect()}
+    got = {r.page_id: r.verdict for r in url_filter.judge_urls(df, redirects=redirects, spelling=True).collect()}
     assert got == {1: "block", 2: "block", 3: "allow", 4: "block", 5: "allow", 6: "block", 7: "allow"}
+    got = {r.page_id: r.verdict for r in url_filter.judge_urls(df, redirects=redirects).collect()}
+    assert got == {1: "block", 2: "block", 3: "allow", 4: "allow", 5: "allow", 6: "block", 7: "allow"}
+    alone = spark.createDataFrame([(1, "http://x.com/en/", None), (2, "http://x.com/en", None), (3, "HTTP://A.fr/z#q", link.format("http://x.com/en/")), (4, "http://a.fr/z", None), (4, "http://a.fr/z", None)], "page_id int, url string, html string")
+    got = [(r.page_id, r.verdict) for r in url_filter.judge_urls(alone).collect()]
+    assert sorted(got) == [(1, "block"), (2, "allow"), (3, "block"), (4, "block"), (4, "block")]
     assert url_filter.judge_urls(df.limit(0)).count() == 0
 
 
@@ -104,6 +152,23 @@ def test_relative_url_targets(spark):
     assert {r.page_id: r.verdict for r in url_filter.judge_urls(pages).collect()} == {1: "block", 2: "block", 3: "allow", 4: "allow", 5: "allow"}
 
 
+def test_url_sql_follows_links(spark, tmp_path):
+    """The SQL twin and the query agree on pages with links, which the given tables lack."""
+    import duckdb
+
+    link, refresh = '<link rel="canonical" href="{}">', '<meta http-equiv="refresh" content="0; url={}">'
+    rows = [(k, f"http://h{k}.site/p{k}", (link if k % 2 else refresh).format(f"http://h{k + 1}.site/p{k + 1}") if k % 5 else None) for k in range(40)]
+    rows += [(40, "http://x.site/a#f", link.format("http://evil.com/en/3")), (41, "HTTP://X.site/a", None), (42, "http://h7.site/q", link.format("HTTP://H7.site/p7#x") + link.format("http://q.org/es/")), (43, "http://h12.site/z", link.format("http://h12.site/p12") + link.format("http://example.com/en/7")), (44, "http://w.net/de/1", link.format("http://h12.site/p12")), (45, None, link.format("http://q.org/es/")), (None, "http://x.site/a", "")]
+    pages = spark.createDataFrame(rows, "page_id int, url string, html string")
+    pages.coalesce(1).write.parquet(str(tmp_path / "pages"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{tmp_path}/pages/*.parquet')")
+    want = con.execute(url_filter.OP8_SQL).fetchall()
+    got = [tuple(r) for r in url_filter.judge_urls(pages).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str) and {v for *_, v in got} == {"allow", "block"}
+    assert sum(r is None and v == "block" for *_, r, v in got) > 5
+
+
 def slow_fill(shards, slots):
     """The definition: whole permutations, turn by turn."""
     lists = [[(o + j * s) % slots for j in range(slots)] for o, s in (sharding.preference(x, slots) for x in shards)]
@@ -165,6 +230,50 @@ def test_archive(spark, tmp_path):
         list(warc_archive.parse_warc(b"WARC/1.1\r\nContent-Length: 5\r\n\r\nabc"))
 
 
+@pytest.mark.parametrize("most_ids", [1_000_000, 0])
+def test_archive_of_repeats(spark, tmp_path, monkeypatch, most_ids):
+    """One response a payload and every payload once, with repeated rows, repeated and null ids, through WARC files and back."""
+    monkeypatch.setattr(common, "MOST_IDS", most_ids)
+    rows = [(7, "u", "x"), (7, "u", "x"), (7, "t", "x"), (9, "u", "x"), (None, "n", "y"), (None, "n", "y"), (None, None, "z"), (3, "v", "z"), (1, "w", None), (1, "w", ""), (7, "u", "other")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3).withColumns({"first": F.lit(1), "copies": F.lit(2)})
+    path = str(tmp_path / "a")
+    warc_archive.write_archive(pages, path)
+    assert sorted(bytes(r.payload) for r in spark.read.parquet(f"{path}/payloads").collect()) == [b"", b"other", b"x", b"y", b"z"]
+    back = warc_archive.read_archive(spark, path)
+    key = lambda r: (r.page_id or 0, bytes(r.payload))
+    assert sorted(map(key, back.collect())) == sorted((i or 0, (h or "").encode()) for i, _, h in rows)
+    responses = [r for r in back.collect() if r.record_type == "response"]
+    assert sorted(map(key, responses)) == [(0, b"y"), (1, b""), (3, b"z"), (7, b"other"), (7, b"x")]
+    assert ["WARC-Target-URI: t\r\n" in r.headers for r in responses if bytes(r.payload) == b"x"] == [True]
+    names = [r.headers.split("WARC-Record-ID: ")[1].split("\r\n")[0] for r in back.collect()]
+    assert len(set(names)) == len(rows)
+    warc_archive.export_warc(back, f"{path}/warc", most_records=2)
+    got = warc_archive.resolve_warc(warc_archive.import_warc(spark, f"{path}/warc")).collect()
+    sha = lambda b: base64.b32encode(hashlib.sha1(b).digest()).decode()
+    assert sorted((r.page_id or 0, r.payload_bytes, r.payload_digest, r.record_type, r.refers_to or 0) for r in got) == sorted((r.page_id or 0, len(r.payload), sha(bytes(r.payload)), r.record_type, r.refers_to or 0) for r in back.collect())
+    gone = warc_archive.import_warc(spark, f"{path}/warc").where("headers NOT LIKE '%Page-ID: 3%'")
+    with pytest.raises(Exception, match="no response"):
+        warc_archive.resolve_warc(gone).collect()
+
+
+def test_hot_payload_is_split(spark, tmp_path):
+    """Three quarters of the pages hold one payload: the joins that bring records and payloads together are dealt over more tasks."""
+    told = {"spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "20k", "spark.sql.adaptive.advisoryPartitionSizeInBytes": "20k", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "1.5", "spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in told}
+    pages = spark.range(0, 8000, 1, 8).select(F.col("id").alias("page_id"), F.concat(F.sha2(F.col("id").cast("string"), 512), F.sha2(F.col("id").cast("string"), 384)).alias("url"), F.when(F.col("id") % 4 > 0, "hot").otherwise(F.md5(F.col("id").cast("string"))).alias("html"))
+    try:
+        for k, v in told.items():
+            spark.conf.set(k, v)
+        warc_archive.write_archive(pages, str(tmp_path / "a"))
+        back = warc_archive.read_archive(spark, str(tmp_path / "a"))
+        rows = back.collect()
+        assert "skew=true" in back._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert len(rows) == 8000 and sum(r.record_type == "response" for r in rows) == 2001
+
+
 def test_archive_finds_damage_and_small_payloads(spark, tmp_path):
     pages = spark.createDataFrame(PAGES, "page_id long, url string, html string")
     warc_archive.write_archive(pages, str(tmp_path / "a"), least_revisit=1)

@@ -316,6 +316,46 @@ def test_jaccard_edges(spark):
     assert sorted((r.doc_id or 0) for r in jaccard.keep_one(rows, 3, 90, 100).collect()) == [0, 5]
 
 
+@pytest.mark.parametrize("most_ids", [1_000_000, 0])
+def test_near_copies_of_repeated_ids(spark, monkeypatch, most_ids):
+    """A row that only shares its id with a copy stays; of rows that repeat id and text one stays; rows without id or words stay."""
+    from featurebridge.llm import common
+
+    monkeypatch.setattr(common, "MOST_IDS", most_ids)
+    long = " ".join(f"w{k}" for k in range(60))
+    rows = [(5, long), (9, long + " more"), (9, "quite another text of its own"), (5, "and a third one"), (7, "twice the same row"), (7, "twice the same row"), (None, long), (3, ""), (3, None), (8, "W0 " + long[3:])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3).withColumns({"key": F.lit(1), "group": F.lit("g")})
+    left = jaccard.keep_one(docs, 5, 80, 100)
+    assert left.columns == docs.columns
+    key = lambda r: (r[0] or 0, r[1] or "")
+    got = sorted(map(key, left.select("doc_id", "text").collect()))
+    assert got == sorted(map(key, [(5, long), (9, "quite another text of its own"), (5, "and a third one"), (7, "twice the same row"), (None, long), (3, ""), (3, None)]))
+
+
+def test_sets_that_share_a_name_stay_apart(spark, monkeypatch):
+    """Names of eight values clash all the time, and the result is the same."""
+    whole = jaccard.node_of
+
+    def short(shingles, clashes=frozenset()):
+        name = whole(shingles) % 8
+        return whole(shingles) if name in clashes else name
+
+    monkeypatch.setattr(jaccard, "node_of", short)
+    texts = near_copies(random.Random(3), 12) + ODD
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.linked_components(frame(spark, texts), 3, 90, 100).collect()}
+    assert got == slow_components(texts, 3, 90, 100)
+
+
+def test_components_in_many_buckets(spark, monkeypatch):
+    """Buckets of few rows, tiles of one component dealt over several, and sketches of one tile."""
+    monkeypatch.setattr(jaccard, "BUCKET_BYTES", 1 << 12)
+    monkeypatch.setattr(jaccard, "MOST_TOGETHER", 5)
+    monkeypatch.setattr(jaccard, "SKETCH", 1)
+    texts = near_copies(random.Random(5), 25)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.linked_components(frame(spark, texts), 5, 80, 100).collect()}
+    assert got == slow_components(texts, 5, 80, 100)
+
+
 @pytest.mark.parametrize("num", [70, 80, 90, 100])
 def test_tile_guarantee(num):
     """Any pair that reaches the threshold shares a tile."""
@@ -379,9 +419,11 @@ def test_decontamination(spark, monkeypatch, broadcast):
     docs = frame(spark, texts + ODD)
     got = decontaminate.contaminated(docs, bench).collect()
     assert {(r.doc_id, r.item_id) for r in got} == want and all(0.6 <= r.score <= 1 for r in got)
-    if broadcast:
-        left = decontaminate.drop_contaminated(docs, bench)
-        assert left.columns == docs.columns and {r.doc_id for r in left.collect()} == set(range(len(texts) + len(ODD))) - {d for d, _ in want}
+    left = decontaminate.drop_contaminated(docs, bench)
+    assert left.columns == docs.columns and {r.doc_id for r in left.collect()} == set(range(len(texts) + len(ODD))) - {d for d, _ in want}
+    if broadcast:  # rows are judged by their own text, whatever their id
+        odd = spark.createDataFrame([(0, texts[0]), (0, "clean text"), (None, texts[0]), (None, None)], "doc_id long, text string")
+        assert sorted(r.text or "" for r in decontaminate.drop_contaminated(odd, bench).collect()) == ["", "clean text"]
         assert decontaminate.contaminated(docs, bench.limit(0)).count() == 0 == decontaminate.contaminated(docs.limit(0), bench).count()
 
 
@@ -419,7 +461,13 @@ def test_every_alignment_over_the_threshold_is_found(monkeypatch):
     import pyarrow as pa
 
     rng = random.Random(10)
-    found = 0
+    found = rare = 0
+
+    def seeds_of(index, items, g):
+        """The words of each seed, in the order of the index's keys."""
+        _, first, item, place, *_ = index.seeds[g]
+        return [items[item[r]][place[r] : place[r] + g] for r in first[:-1]]
+
     for k in range(60):
         monkeypatch.setattr(decontaminate, "MOST_HITS", [1, 50, 1 << 21][k % 3])
         monkeypatch.setattr(decontaminate, "MOST_CELLS", [1, 500, 1 << 20][k % 3])
@@ -432,15 +480,21 @@ def test_every_alignment_over_the_threshold_is_found(monkeypatch):
             docs.append([rng.randint(1, vocabulary) for _ in range(rng.randint(0, 60))] + copy + [rng.randint(1, vocabulary) for _ in range(rng.randint(0, 60))])
         index = decontaminate.ItemIndex(pa.table({"item_id": pa.array(range(4), pa.int64()), "words": pa.array([x.tobytes() for x in items], pa.binary())}), 5, threshold)
         rows = [np.array(d, np.uint64) for d in docs]
+        words, text = np.concatenate(rows), np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+        if k % 4:  # ranked by true counts, or by any others
+            counts = dict(index.count(words, text))
+            assert all(n[j] == sum(any((r[x : x + g] == seed).all() for x in range(len(r) - g + 1)) for r in rows) for g, n in counts.items() for j, seed in enumerate(seeds_of(index, items, g)))
+            index.rank(counts if k % 4 < 3 else {g: np.array([rng.randint(0, 9) for _ in n], np.int64) for g, n in counts.items()})
+            rare += sum(int((~s[4]).sum()) for s in index.seeds.values())
         got = {}
-        for t, i, begins in index.candidates(np.concatenate(rows), np.repeat(np.arange(len(rows)), [len(r) for r in rows])):
+        for t, i, begins in index.candidates(words, text):
             score = index.align(i, rows[t], begins)[0]
             if score >= threshold:
                 got[t, i] = max(score, got.get((t, i), 0))
         full = {(t, i): decontaminate.local_alignment(item, r[None, :])[0][0] / len(item) for t, r in enumerate(rows) if len(r) for i, item in enumerate(items)}
         assert got == {pair: score for pair, score in full.items() if score >= threshold}
         found += len(got)
-    assert found > 100
+    assert found > 100 and rare > 100  # common seeds were left out of the search
 
 
 # shared parts
