@@ -83,16 +83,45 @@ def new_values(rows: DataFrame, cols: Sequence[str]) -> DataFrame:
 class GrowingMap:
     """A code map that only grows: a batch's new values get the codes after those issued, in the order of a key.
 
-    Codes never change once issued.  A batch that runs again after a failure finds its own codes and adds nothing.
+    Codes never change once issued.  A batch that runs again after a failure finds its own codes and adds nothing.  A batch
+    without new values writes nothing, and more than MOST_FILES files are brought together.
     """
 
+    MOST_FILES = 64
+
     def __init__(self, spark: SparkSession, cols: Sequence[str], key: str, path: str | None = None):
         self.spark, self.cols, self.key = spark, list(cols), key
         self.path = path or scratch_path(spark, "growing-map")
-        spark.createDataFrame([], recode.MAP_SCHEMA).write.mode("append").parquet(self.path)
+        if not self._versions():
+            spark.createDataFrame([], recode.MAP_SCHEMA).write.parquet(f"{self.path}/v0")
+
+    def _fs(self, path: str):  # noqa: ANN202
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return where.getFileSystem(self.spark._jsc.hadoopConfiguration()), where
+
+    def _versions(self) -> list[int]:
+        """Folders that were written to their end, oldest first; the last one counts."""
+        fs, where = self._fs(self.path)
+        names = [s.getPath().getName() for s in fs.listStatus(where)] if fs.exists(where) else []
+        return sorted(int(n[1:]) for n in names if n[:1] == "v" and n[1:].isdigit() and fs.exists(self._fs(f"{self.path}/{n}/_SUCCESS")[1]))
+
+    def _now(self) -> str:
+        return f"{self.path}/v{self._versions()[-1]}"
 
     def codes(self) -> DataFrame:
-        return self.spark.read.schema(recode.MAP_SCHEMA).parquet(self.path)
+        return self.spark.read.schema(recode.MAP_SCHEMA).parquet(self._now())
+
+    def _compact(self) -> None:
+        """Many small files become few in a new folder; the old one goes when the new one is whole."""
+        fs, where = self._fs(self._now())
+        if len(fs.listStatus(where)) <= self.MOST_FILES:
+            return
+        old = self._versions()
+        codes = self.codes()
+        codes.coalesce(-(-max(1, codes.count()) // recode.MOST_BROADCAST)).write.mode("overwrite").parquet(f"{self.path}/v{old[-1] + 1}")
+        for v in old:
+            gone, where = self._fs(f"{self.path}/v{v}")
+            gone.delete(where, True)
 
     def extend(self, batch: DataFrame, batch_id: int = 0) -> None:
         """The work of one micro-batch, for foreachBatch."""
@@ -102,7 +131,9 @@ class GrowingMap:
         turn = F.row_number().over(Window.partitionBy("col_name").orderBy("first_key", "col_val"))
         fresh = fresh.join(F.broadcast(last), "col_name", "left").select("col_name", "col_val", (turn + F.coalesce("last", F.lit(0))).cast("long").alias("code"))
         rows = recode.settle(fresh)
-        rows.coalesce(1).write.mode("append").parquet(self.path)
+        if not rows.isEmpty():
+            rows.coalesce(1).write.mode("append").parquet(self._now())
+            self._compact()
 
     def follow(self, stream: DataFrame) -> None:
         run = stream.writeStream.foreachBatch(self.extend).option("checkpointLocation", scratch_path(self.spark, "growing-checkpoint")).trigger(availableNow=True).start()

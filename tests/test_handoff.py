@@ -306,6 +306,21 @@ def test_growing_map_is_stable(spark):
     grown.extend(batch((9, "a"), (4, "b")))
     grown.extend(batch((9, "a"), (4, "b")))
     assert {r.col_val: r.code for r in grown.codes().collect()} == {"z": 1, "b": 2, "a": 3}
+    grown.MOST_FILES = 4
+    for k in range(6):
+        grown.extend(batch((20 + k, f"n{k}")))
+    again = st.GrowingMap(spark, ["v"], "k", grown.path)
+    assert {r.col_val: r.code for r in again.codes().collect()} == {"z": 1, "b": 2, "a": 3} | {f"n{k}": 4 + k for k in range(6)}
+    assert again._versions()[-1] > 0 and len(again._versions()) == 1
+
+
+def test_bounded_replay_of_a_stream(spark, sf):
+    rows = load(spark, sf, "events").select("event_id", F.col("ts").cast("timestamp").alias("at")).withColumn("producer", F.pmod("event_id", F.lit(3))).withColumn("seq", F.col("event_id"))
+    path, out = scratch_path(spark, "log"), scratch_path(spark, "once")
+    log.write_epoch(rows, path, 1)
+    log.write_epoch(rows.where("producer = 1"), path, 2)
+    log.stream_once(spark, path, "event_id long, at timestamp, producer long, seq long, epoch int", f"{out}.checkpoint", out, "at", "3650 days")
+    assert spark.read.parquet(out).count() == rows.count()
 
 
 def test_late_rows(spark):
