@@ -28,6 +28,8 @@ WINDOW, STRIDE = 24, 12
 WORD_BITS, CHAR_BITS, WIDTH, HIDDEN, ATTENTION = 18, 18, 8, 8, 8
 GRAMS = (3, 5, 7)
 _BATCH = 4096
+#: Steps that training makes at least.
+LEAST_STEPS = 360
 
 
 @dataclass
@@ -256,30 +258,10 @@ def _join(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64)
 
 
-def _distinct(x: np.ndarray) -> np.ndarray:
-    x = np.sort(x)
-    return x[np.append(True, x[1:] != x[:-1])] if len(x) else x
-
-
-def _start_tables(net: Network, words: Inputs, labels: np.ndarray, prior: float = 10.0) -> None:
-    """Put into the first place of each embedding the log ratio of the shares of toxic and of other texts that hold its word or
-    n-gram, drawn to 0 by ``prior`` texts at the base rate."""
-    heads = np.concatenate([[0], np.cumsum(words.counts)])
-    begin = np.cumsum(words.sizes) - words.sizes
-    counts = {"word": np.zeros((2, 1 << WORD_BITS)), "char": np.zeros((2, 1 << CHAR_BITS))}
-    for k, label in enumerate(labels):
-        own = _distinct(words.which[heads[k] : heads[k + 1]])
-        counts["word"][int(label > 0)][_distinct(words.word[own])] += 1
-        counts["char"][int(label > 0)][_distinct(words.chars[_ragged(begin[own], words.sizes[own])])] += 1
-    rate = labels.mean()
-    for name, (n0, n1) in counts.items():
-        net.p[name][:, 0] = np.log((n1 + prior * rate) / (n0 + prior * (1 - rate)) * (1 - rate) / rate)
-
-
 def train(texts: list[str], labels: np.ndarray, rounds: int = 12, seed: int = 11) -> Network:
     """Fit on texts with 0/1 labels; one text in five is kept for the curve from logit to probability.
 
-    Classes weigh alike.  With no texts the score is 0.5, with texts of one class only their smoothed share.
+    Classes weigh alike.  Few texts are gone through more often, until LEAST_STEPS steps are made.  With no texts the score is 0.5, with texts of one class only their smoothed share.
     """
     net, labels = Network(seed), np.asarray(labels, np.int64)
     if not len(labels) or labels.min() == labels.max():
@@ -291,15 +273,15 @@ def train(texts: list[str], labels: np.ndarray, rounds: int = 12, seed: int = 11
         fit_on[:] = True
     own = labels[fit_on]
     words = Inputs.of_texts([t for t, k in zip(texts, fit_on, strict=True) if k])
-    _start_tables(net, words, own)
     which, mask, text = words.windows()
     begin = np.flatnonzero(np.diff(text, prepend=-1))
     share = np.where(own > 0, 0.5 / own.mean(), 0.5 / (1 - own.mean()))
     adam = _Adam(net.p, 0.01)
+    rounds = max(rounds, -(-LEAST_STEPS // max(1, (len(own) + int((own == 0).sum())) // 128)))
     for k in range(rounds):
         logit = net.logits(words)[0]
         # the likeliest window of each text under noise that fades, and for texts that aren't toxic one more at random
-        top = _argmax_by(logit + rng.gumbel(size=len(logit)).astype(np.float32) * max(0.0, 1 - k / 4), begin, text)
+        top = _argmax_by(logit + rng.gumbel(size=len(logit)).astype(np.float32) * max(0.0, 1 - 3 * k / rounds), begin, text)
         some = begin + (rng.random(len(begin)) * np.diff(np.append(begin, len(text)))).astype(np.int64)
         picked = np.concatenate([top, some[own == 0]])
         for part in np.array_split(rng.permutation(picked), max(1, len(picked) // 128)):
@@ -331,7 +313,8 @@ def window_scores(net: Network, texts: list[str]) -> Iterator[list[float]]:
 
 
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """doc_id, held_out, score, predicted of every document; whole texts, null and empty ones as a text without words."""
+    """doc_id, held_out, score, predicted of every row; whole texts, null and empty ones as a text without words, a null id as
+    held out by the empty text, repeated rows scored each; an empty table gives no rows."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     scored = score_texts(docs, fit_toxicity(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
     held = remainder(F.col("doc_id"), FOLDS) == HELD_OUT
