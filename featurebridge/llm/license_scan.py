@@ -39,6 +39,7 @@ BASE = (
 )
 
 _THE_TERMS = '<<beginOptional>>the terms of<<endOptional>>'
+_AS_IS = 'provided <<beginOptional>>by <<var;name="provider";match=".{1,6}">><<endOptional>> as is'
 _GIVEN = '<<var;name="verb";match="released|licensed|distributed|available|provided|published">> under'
 
 TEMPLATES = (
@@ -49,6 +50,37 @@ TEMPLATES = (
     Template("gpl-3", f'{_GIVEN} {_THE_TERMS} the gnu general public <<var;name="spelling";match="license|licence">> <<beginOptional>>as published by the free software foundation either<<endOptional>> version 3'),
     Template("gpl-2", f'{_GIVEN} {_THE_TERMS} the gnu general public <<var;name="spelling";match="license|licence">> <<beginOptional>>as published by the free software foundation either<<endOptional>> version 2'),
     Template("bsd", 'redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met'),
+    # whole licences, by their public wording
+    Template(
+        "mit",
+        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files "
+        '<<var;name="quoted";match=".{0,3}">> to deal in the software without restriction including without limitation the rights to use copy '
+        "modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished "
+        "to do so subject to the following conditions the above copyright notice and this permission notice "
+        "<<beginOptional>>including the next paragraph<<endOptional>> shall be included in all copies or substantial portions of the software "
+        f"the software is {_AS_IS} without warranty of any kind express or implied including but not limited to the warranties of "
+        "merchantability fitness for a particular purpose and noninfringement in no event shall the "
+        '<<var;name="holder";match=".{1,6}">> be liable for any claim damages or other liability whether in an action of contract tort or '
+        "otherwise arising from out of or in connection with the software or the use or other dealings in the software",
+    ),
+    Template(
+        "isc",
+        'permission to use copy modify <<var;name="joined";match="and or|and">> distribute this software for any purpose with or without fee is '
+        "hereby granted provided that the above copyright notice and this permission notice appear in all copies",
+    ),
+    Template(
+        "bsd",
+        "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met "
+        '<<var;name="number";match=".{0,1}">> redistributions of source code must retain the above copyright notice this list of conditions and the '
+        'following disclaimer <<var;name="number";match=".{0,1}">> redistributions in binary form must reproduce the above copyright notice this '
+        "list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution",
+    ),
+    Template(
+        "zlib",
+        f"this software is {_AS_IS} without any express or implied warranty in no event will the authors be held liable for any damages "
+        "arising from the use of this software permission is granted to anyone to use this software for any purpose including commercial "
+        "applications and to alter it and redistribute it freely subject to the following restrictions",
+    ),
     Template("mpl-2", 'subject to the terms of the mozilla public <<var;name="spelling";match="license|licence">> v 2 0'),
     Template("copyright", 'copyright <<beginOptional>>c<<endOptional>> <<var;name="years and holder";match=".{1,8}">> all rights reserved'),
 )
