@@ -19,6 +19,7 @@ QUERIES = {
 
 ORACLE_SQL = {
     "op1_license_scan": license_scan.OP1_SQL,
+    "op3_sharding": sharding.OP3_SQL,
     "op4_warc_archive": warc_archive.OP4_SQL,
     "op8_url_filter": url_filter.OP8_SQL,
     "op10_exact_dedup": exact_dedup.OP10_SQL,

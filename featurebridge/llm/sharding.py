@@ -12,6 +12,7 @@ import hashlib
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 SLOTS = 65_537
 MOST_SLOTS = 5_000_003
@@ -57,8 +58,9 @@ def fill_table(shards: list[str], slots: int = SLOTS, weights: list[float] | Non
 
 
 def slot_of(key: Column, slots: int = SLOTS) -> Column:
-    """A row's slot: a hash of the key's text; null keys hash as the empty text."""
-    return F.pmod(F.xxhash64(F.coalesce(key.cast("string"), F.lit(""))), F.lit(slots)).cast("int")
+    """A row's slot: the first 60 bits of the MD5 of the key's text, modulo ``slots``; null keys hash as the empty text."""
+    head = F.substring(F.md5(F.coalesce(key.cast("string"), F.lit("")).cast("binary")), 1, 15)
+    return (F.conv(head, 16, 10).cast("long") % F.lit(slots)).cast("int")
 
 
 def place(df: DataFrame, key: str, shards: list[str], slots: int = SLOTS, weights: list[float] | None = None, slot_col: str = "slot", shard_col: str = "shard") -> DataFrame:
@@ -76,14 +78,33 @@ def place(df: DataFrame, key: str, shards: list[str], slots: int = SLOTS, weight
 
 
 def write_shards(df: DataFrame, key: str, shards: list[str], path: str, slots: int = SLOTS) -> None:
-    """Write ``df`` in one folder a shard, hot shards dealt over several files by slot."""
+    """Write ``df`` in one folder a shard, its rows dealt over up to SPREAD files, equal keys too.
+
+    Rows are dealt by a hash of all columns that have one, so a key that a third of them share does not meet in one task; a column
+    named shard is replaced, an empty table makes an empty folder.
+    """
     placed = place(df, key, shards, slots)
-    placed.repartition("shard", F.pmod("slot", F.lit(16))).write.partitionBy("shard").mode("overwrite").parquet(path)
+    row = [F.col(f"`{f.name}`") for f in placed.schema if not isinstance(f.dataType, T.MapType | T.VariantType)]
+    placed.repartition("shard", F.pmod(F.xxhash64(*row), F.lit(SPREAD))).write.partitionBy("shard").mode("overwrite").parquet(path)
 
 
+#: Files that one shard is written to at most by one call.
+SPREAD = 16
 PRODUCTION_SHARDS = [f"shard-{k:03d}" for k in range(256)]
 
 
 def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """doc_id, slot, shard of every document, over 256 shards."""
+    """doc_id, slot, shard of every document, over 256 shards; null ids share a shard, repeated ones too."""
     return place(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id"), "doc_id", PRODUCTION_SHARDS)
+
+
+def _sql() -> str:
+    """Placement by the table as a list of shard numbers; the filling itself is sequential and is tested against its definition."""
+    owner = fill_table(PRODUCTION_SHARDS).tolist()
+    return f"""
+SELECT doc_id, slot, 'shard-' || lpad(({owner})[slot + 1]::VARCHAR, 3, '0') AS shard
+FROM (SELECT doc_id, (('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 15))::BIGINT % {SLOTS})::INTEGER AS slot FROM documents)
+"""
+
+
+OP3_SQL = _sql()
