@@ -206,6 +206,46 @@ def test_sharding_moves_little_and_weighs(spark):
     assert "BroadcastHashJoin" in placed._jdf.queryExecution().executedPlan().toString()
 
 
+def test_shards_on_disk(spark, tmp_path):
+    """Every row once, in its shard's folder; a key that most rows share is dealt over several files; an empty table."""
+    rows = spark.range(3000).select(F.when(F.col("id") % 3 > 0, 7).otherwise(F.col("id")).alias("doc_id"), F.col("id").alias("row"), F.create_map(F.lit("k"), "id").alias("m"))
+    names = [f"s{k}" for k in range(5)]
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # the rows are few
+    try:
+        sharding.write_shards(rows, "doc_id", names, str(tmp_path / "a"), 4099)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    back = spark.read.parquet(str(tmp_path / "a"))
+    table = sharding.fill_table(names, 4099)
+    assert back.count() == 3000 == back.select("row").distinct().count() and all(r.shard == names[table[r.slot]] for r in back.select("shard", "slot").collect())
+    hot = back.where("doc_id = 7")
+    assert hot.select("shard").distinct().count() == 1 and hot.select(F.input_file_name()).distinct().count() >= min(3, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    assert sharding.place(rows.limit(0), "doc_id", names, 4099).count() == 0
+
+
+def test_scratch_needs_a_shared_folder(spark, monkeypatch):
+    """On a cluster an unset folder is an error; a local session has its own."""
+    assert common.scratch_dir(spark)
+    conf = {"spark.master": "spark://host:7077"}
+
+    class Context:
+        applicationId = "app"  # noqa: N815
+
+        def getConf(self):  # noqa: N802
+            return conf
+
+    class Session:
+        sparkContext = Context()  # noqa: N815
+
+        class conf:  # noqa: N801
+            @staticmethod
+            def get(key, default=None):
+                return default
+
+    with pytest.raises(ValueError, match="checkpoint.dir"):
+        common.scratch_dir(Session())
+
+
 PAGES = [(3, "http://a\r\nX: y", "same"), (1, "http://b", "same"), (2, None, None), (4, "u", ""), (5, "u", "ü\r\n\r\nWARC/1.1\r\nContent-Length: 9\r\n\r\n"), (6, "u", "long " * 40_000)]
 
 

@@ -115,6 +115,36 @@ def test_quality_stage_decides_as_the_operator(spark, tmp_path):
     assert corpus_pipeline.quality_stage(spark, docs, str(tmp_path)).count() == docs.count()
 
 
+def test_training_sample_is_bounded(spark):
+    """One row an id however often it is repeated, no more rows nor bytes than asked for, and none of the held-out fold."""
+    from featurebridge.llm import labelled
+
+    rows = [(k, f"text {k} " * (1 + k % 5)) for k in range(300)] + [(7, "b"), (7, "a")] * 500 + [(None, "x"), (8, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4).withColumns({"label": F.lit("l"), "rank": F.lit(0)})
+    labels = spark.createDataFrame([(k, k % 2) for k in range(300)] + [(7, 0), (None, 1), (5, 9), (6, None)], "doc_id long, toxic int")
+    got = labelled.training_texts(docs, labels, "toxic", 3, 1, 1000).collect()
+    ids = [r.doc_id for r in got]
+    fold = {k for k in range(300) if zlib.crc32(str(k).encode()) % 3 != 1}
+    assert sorted(ids) == sorted(fold) and {r.doc_id: r.text for r in got}.get(7, "a") == "a" and {r.doc_id: r.text for r in got}.get(8, "") == ""
+    few = labelled.training_texts(docs, labels, "toxic", 3, 1, 50).collect()
+    assert len(few) == 50 and {r.doc_id for r in few} <= set(ids)
+    small = labelled.training_texts(docs, labels, "toxic", 3, 1, 1000, most_bytes=500).collect()
+    assert 0 < sum(len(r.text) for r in small) <= 500
+    assert labelled.training_texts(docs.limit(0), labels, "toxic", 3, 1, 10).count() == 0 == labelled.training_texts(docs, labels.limit(0), "toxic", 3, 1, 10).count()
+
+
+def test_toxicity_of_odd_rows(spark):
+    """Null, empty, repeated and very long texts, null and repeated ids, empty tables."""
+    rows = [(k, "vile thing here" if k % 3 == 0 else "good thing here") for k in range(90)] + [(None, "vile"), (3, "x " * 30_000), (3, None), (3, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(2).withColumns({"score": F.lit("s"), "label": F.lit(1)})
+    labels = spark.createDataFrame([(k, int(k % 3 == 0)) for k in range(90)], "doc_id long, toxic int")
+    net = toxicity.fit_toxicity(docs, labels)
+    got = quality.score_texts(docs, net).collect()
+    assert len(got) == len(rows) and all(0 <= r.score <= 1 for r in got) and sum(r.doc_id is None for r in got) == 1
+    assert quality.score_texts(docs.limit(0), net).count() == 0
+    assert {r.score for r in quality.score_texts(docs, toxicity.fit_toxicity(docs, labels.limit(0))).collect()} == {0.5}
+
+
 def test_hinge_descent_meets_its_optimum():
     rng = np.random.default_rng(0)
     x = rng.standard_normal((60, 5))
@@ -515,29 +545,50 @@ def test_text_vectors():
 
 
 def test_pipeline(spark, sf):
+    """Every stage against brute force on what the one before it kept."""
     import corpus_pipeline as p
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    before = {r.doc_id for r in docs.collect()}
+    before = {r.doc_id: r.text or "" for r in docs.collect()}
+    items = [w for w in (alnum_words(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()) if len(w)]
+    assert [name for name, _ in p.STAGES] == ["quality classifier", "exact dedup", "n-gram Jaccard join", "benchmark decontamination", "best-fit packing"]
     for k, (name, stage) in enumerate(p.STAGES):
         out = stage(spark, docs, sf)
         if k == len(p.STAGES) - 1:
-            assert out.columns == packing.RESULT and {r.doc_id for r in out.collect()} == before
+            rows = out.collect()
+            assert out.columns == packing.RESULT and {r.doc_id for r in rows} == set(before)
+            coder = packing.WordCoder(open(packing.default_vocabulary()).read())
+            for i, ids in zip(before, coder.encode([t.encode() for t in before.values()]), strict=True):
+                own = sorted((r for r in rows if r.doc_id == i), key=lambda r: r.piece)
+                assert sum(r.length for r in own) == len(ids) // 4 + 1 and [r.start for r in own] == list(range(0, len(ids) // 4 + 1, 2048))
             break
         assert out.columns == docs.columns, name
         docs = common_materialise(out)
-        after = {r.doc_id for r in docs.collect()}
-        assert after <= before and len(after) > 0.7 * len(before), name
-        texts = {r.doc_id: r.text for r in docs.collect()}
+        after = {r.doc_id: r.text or "" for r in docs.collect()}
+        assert set(after) <= set(before) and len(after) > 0.7 * len(before), name
         if k == 1:
-            assert len(set(texts.values())) == len(texts)
+            assert set(after) == {max(i for i, t in before.items() if t == text) for text in set(before.values())}
         if k == 2:
-            own = sorted(texts)
-            found = slow_components([texts[i] for i in own], 5, 80, 100)
-            assert all(own[c] == own[i] for i, (_, c) in found.items())
+            own = sorted(before)
+            found = slow_components([before[i] for i in own], 5, 80, 100)
+            assert set(after) == {own[c] for _, c in found.values()}
+        if k == 3:
+            dirty = set()
+            for i, t in before.items():
+                w = alnum_words(t)
+                if len(w) and any(decontaminate.local_alignment(x, w[None, :])[0][0] / len(x) >= decontaminate.THRESHOLD - 1e-9 for x in items):
+                    dirty.add(i)
+            assert set(before) - set(after) == dirty and dirty
         before = after
 
 
+def alnum_words(text):
+    import pyarrow as pa
+
+    _, _, data, offsets = next(iter(decontaminate.chunks(pa.array([text or ""]))))
+    return decontaminate.item_words(data, offsets)[0]
+
+
 def common_materialise(df):
     from featurebridge.llm.common import materialise
 
