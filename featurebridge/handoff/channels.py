@@ -257,7 +257,7 @@ def producer_task(address: tuple[str, int], spec: HandoffSpec, learner: str | No
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task = TaskContext.get()
         me, attempt, host = task.partitionId(), task.attemptNumber(), own_host(address)
-        told = ask(address, 2 * spec.wait_s, what="producer", id=me, attempt=attempt, address=host, of=spec.n, learner=learner, args=dict(args or {}))
+        told = ask(address, 2 * spec.wait_s, what="producer", id=me, attempt=attempt, stage=task.stageId(), address=host, of=spec.n, learner=learner, args=dict(args or {}))
         links = [Channel(to, spec) for to in told["consumers"]]
         try:
             turn = 0
@@ -323,7 +323,11 @@ def send(df: DataFrame, spec: HandoffSpec = HandoffSpec(), learner: str | None =
         finally:
             done.set()
 
-    coordinator = Coordinator(n, m, consume, spec.wait_s, spark.conf.get("spark.driver.host"))
+    def tasks_of(stage: int) -> int | None:
+        info = spark.sparkContext.statusTracker().getStageInfo(stage)
+        return info.numTasks if info else None
+
+    coordinator = Coordinator(n, m, consume, spec.wait_s, spark.conf.get("spark.driver.host"), tasks_of=tasks_of)
     try:
         try:
             stats = df.coalesce(n).mapInArrow(producer_task(coordinator.address, spec, learner, args), STATS).collect()
