@@ -20,7 +20,6 @@ from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -28,7 +27,8 @@ from pyspark.sql import functions as F
 from .common import Steps, connected_components, drop_rows, few_ids, text_key
 from .textvec import LOWER, SPACED, chunks, give_back, gram_hashes, mix, span_hashes, tidy, word_spans
 
-BITMAP_WORDS = 16
+#: 64-bit words of a bitmap at most; below that it has two to four bits a shingle.
+MOST_BITMAP_WORDS = 1 << 10
 _FLUSH = 1_000_000
 BLOCK = 4096
 #: Bytes of signatures that a bucket holds about; more of them make more buckets.
@@ -75,12 +75,40 @@ def check_of(shingles: np.ndarray) -> int:
 
 
 def bitmap(shingles: np.ndarray) -> bytes:
-    """64 * BITMAP_WORDS bits, one set for each shingle's hash."""
-    bits = np.zeros(64 * BITMAP_WORDS, bool)
-    bits[(shingles % np.uint64(64 * BITMAP_WORDS)).astype(np.int64)] = True
+    """A power of two of bits, one set for each shingle's hash; a wider one folds into a narrower by halves."""
+    words = min(MOST_BITMAP_WORDS, 1 << max(0, (2 * len(shingles) - 1).bit_length() - 6))
+    bits = np.zeros(64 * words, bool)
+    bits[(shingles % np.uint64(64 * words)).astype(np.int64)] = True
     return np.packbits(bits, bitorder="little").tobytes()
 
 
+class Bitmaps:
+    """Bitmaps of several widths, one after another."""
+
+    def __init__(self, blobs: pa.Array):
+        offsets = np.frombuffer(blobs.cast(pa.large_binary()).buffers()[1], np.int64)[blobs.offset : blobs.offset + len(blobs) + 1]
+        data = blobs.cast(pa.large_binary()).buffers()[2]
+        self.words = np.frombuffer(data, np.uint64, count=offsets[-1] // 8) if data is not None and offsets[-1] else np.zeros(0, np.uint64)
+        self.start, self.width = offsets[:-1] // 8, np.diff(offsets) // 8
+
+    def alone(self, i: np.ndarray, other: Bitmaps, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bits that only bitmap i of these has, and that only bitmap j of the others has, each pair at the narrower width."""
+        out = np.zeros((2, len(i)), np.int64)
+        kind = self.width[i] * (MOST_BITMAP_WORDS + 1) + other.width[j]
+        for k in np.unique(kind):
+            own = np.flatnonzero(kind == k)
+            step = max(1, (1 << 20) // max(1, int(self.width[i[own[0]]]), int(other.width[j[own[0]]])))
+            for at in (own[x : x + step] for x in range(0, len(own), step)):
+                a, b = self._rows(i[at]), other._rows(j[at])
+                width = min(a.shape[1], b.shape[1])
+                a, b = (np.bitwise_or.reduce(x.reshape(len(at), -1, width), axis=1) for x in (a, b))
+                out[0, at], out[1, at] = (np.bitwise_count(x).sum(axis=1, dtype=np.int64) for x in (a & ~b, b & ~a))
+        return out[0], out[1]
+
+    def _rows(self, i: np.ndarray) -> np.ndarray:
+        return self.words[self.start[i][:, None] + np.arange(self.width[i[0]])]
+
+
 class Bands:
     """Size bands for a threshold of num/den, and how many parts the tiles of each band have.
 
@@ -161,17 +189,16 @@ def _star(sigs: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def _pack(sigs: np.ndarray, nodes: np.ndarray) -> tuple[bytes, bytes, bytes]:
-    """Six bytes a signature, the distinct nodes, and which of them each signature has."""
-    names, which = np.unique(nodes, return_inverse=True)
-    return np.ascontiguousarray(sigs, "<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes(), names.tobytes(), which.astype(np.uint16 if len(names) <= 1 << 16 else np.uint32).tobytes()
+    """Six bytes a signature, in the order of their nodes; the distinct nodes, and how many signatures each has."""
+    names, counts = np.unique(nodes, return_counts=True)
+    order = np.argsort(nodes, kind="stable")
+    return np.ascontiguousarray(sigs[order], "<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes(), names.tobytes(), counts.astype(np.uint32).tobytes()
 
 
-def _unpack(sigs: bytes, names: bytes, which: bytes) -> tuple[np.ndarray, np.ndarray]:
-    m = len(sigs) // 6
-    wide = np.zeros((m, 8), np.uint8)
-    wide[:, :6] = np.frombuffer(sigs, np.uint8).reshape(m, 6)
-    own = np.frombuffer(which, np.uint16 if len(which) == 2 * m else np.uint32)
-    return wide.view("<u8").reshape(m), np.frombuffer(names, np.int64)[own]
+def _unpack(sigs: bytes, names: bytes, counts: bytes) -> tuple[np.ndarray, np.ndarray]:
+    wide = np.zeros((len(sigs) // 6, 8), np.uint8)
+    wide[:, :6] = np.frombuffer(sigs, np.uint8).reshape(-1, 6)
+    return wide.view("<u8").reshape(-1), np.repeat(np.frombuffer(names, np.int64), np.frombuffer(counts, np.uint32))
 
 
 def _nodes(texts: DataFrame, n: int, num: int, den: int, steps: Steps) -> tuple[DataFrame, DataFrame, frozenset]:
@@ -275,7 +302,7 @@ def _tiles(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num:
             mine = slice(*np.searchsorted(own, [b, b + 1]))
             for column, x in zip(rows, (b, *_pack(s[part], v[part]), hung[mine].tobytes()), strict=True):
                 column.append(x)
-        yield pa.record_batch([pa.array(rows[0], pa.int64()), *(pa.array(x, pa.binary()) for x in rows[1:])], names=["bucket", "sigs", "names", "which", "hung"])
+        yield pa.record_batch([pa.array(rows[0], pa.int64()), *(pa.array(x, pa.binary()) for x in rows[1:])], names=["bucket", "sigs", "names", "counts", "hung"])
 
     @tidy
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -293,28 +320,30 @@ def _tiles(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num:
         if sigs:
             yield from deal(sigs, nodes)
 
-    def meet(rows: pd.DataFrame) -> pd.DataFrame:
-        both = [_unpack(*x) for x in zip(rows["sigs"], rows["names"], rows["which"], strict=True)]
-        hung = np.concatenate([np.frombuffer(x, np.int64).reshape(-1, 3) for x in rows["hung"]])
+    def meet(rows: pa.Table) -> pa.Table:
+        both = [_unpack(*(x.as_py() for x in parts)) for parts in zip(rows["sigs"], rows["names"], rows["counts"], strict=True)]
+        hung = [np.frombuffer(x.as_py(), np.int64).reshape(-1, 3) for x in rows["hung"]]
         links = _star(*(np.concatenate(x) for x in zip(*both, strict=True)))[2]
         del both
+        links = np.concatenate([links, *hung])
         give_back()
-        return pd.DataFrame(np.concatenate([links, hung]), columns=["sig", "lead", "member"])
+        return pa.table([np.ascontiguousarray(links[:, k]) for k in range(3)], names=["sig", "lead", "member"])
 
-    dealt = texts.select("text").mapInArrow(sign, "bucket long, sigs binary, names binary, which binary, hung binary")
-    return dealt.groupBy("bucket").applyInPandas(meet, "sig long, lead long, member long")
+    dealt = texts.select("text").mapInArrow(sign, "bucket long, sigs binary, names binary, counts binary, hung binary")
+    return dealt.groupBy("bucket").applyInArrow(meet, "sig long, lead long, member long")
 
 
 def _could_link(batch: pa.RecordBatch, num: int, den: int) -> np.ndarray:
     """Whether sizes, then the bits that only one bitmap has, leave room for the threshold (a_size, a_bits, b_size, b_bits)."""
     x, y = (batch.column(f"{c}_size").to_numpy() for c in "ab")
-    a, b = (np.frombuffer(b"".join(batch.column(f"{c}_bits").to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS) for c in "ab")
+    every = np.arange(batch.num_rows)
+    a, b = Bitmaps(batch.column("a_bits")).alone(every, Bitmaps(batch.column("b_bits")), every)
     return (np.minimum(x, y) * den >= np.maximum(x, y) * num) & (_overlap_bound(x, a, y, b) * (den + num) >= (x + y) * num)
 
 
-def _overlap_bound(x: np.ndarray, a: np.ndarray, y: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """The most shingles that sets of sizes x, y with bitmaps a, b can share: each bit that one has alone is one it does not."""
-    return np.minimum(x - np.bitwise_count(a & ~b).sum(axis=1, dtype=np.int64), y - np.bitwise_count(b & ~a).sum(axis=1, dtype=np.int64))
+def _overlap_bound(x: np.ndarray, a_alone: np.ndarray, y: np.ndarray, b_alone: np.ndarray) -> np.ndarray:
+    """The most shingles that sets of sizes x and y can share: each bit that one has alone is one it does not."""
+    return np.minimum(x - a_alone, y - b_alone)
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, clashes: frozenset, n: int, num: int, den: int, steps: Steps) -> DataFrame:
@@ -408,17 +437,19 @@ def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, step
     told = nodes.join(first, nodes["node"] == first["of_node"]).select("of_node", "size", "bits", "first")
     dealt = dealt.join(told, dealt["node"] == told["of_node"]).drop("of_node")
 
-    def compare(rows: pd.DataFrame) -> pd.DataFrame:
-        many = rows["sigs"].map(len).to_numpy()
-        row = np.repeat(np.arange(len(rows)), many)
-        sig = np.concatenate(rows["sigs"].to_list()).astype(np.int64)
-        order = np.lexsort((rows["node"].to_numpy()[row], sig, rows["place"].to_numpy()[row]))
+    def compare(rows: pa.Table) -> pa.Table:
+        rows = rows.combine_chunks()
+        of = {c: rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner")}
+        lists = rows["sigs"].combine_chunks()
+        row = np.repeat(np.arange(len(rows)), np.diff(lists.offsets.to_numpy()))
+        sig = lists.flatten().to_numpy()
+        order = np.lexsort((of["node"][row], sig, of["place"][row]))
         row, sig = row[order], sig[order]
-        place, node, group, size, side, inner = (rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner"))
-        bits = np.frombuffer(b"".join(rows["bits"]), np.uint64).reshape(-1, BITMAP_WORDS)
+        place, node, group, size, side, inner = of.values()
+        bits = Bitmaps(rows["bits"].combine_chunks())
         least = np.full((len(rows), SKETCH), -1, np.int64)
         for k, x in enumerate(rows["first"]):
-            least[k, : len(x)] = x
+            least[k, : len(x)] = x.values.to_numpy()
         last = np.append(np.flatnonzero((place[row[1:]] != place[row[:-1]]) | (sig[1:] != sig[:-1])), len(row) - 1)
         after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(row))  # members of the same tile and place that follow
         found, active, step = [], np.flatnonzero(after > 0), 1
@@ -427,7 +458,8 @@ def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, step
             fit = (group[x] != group[y]) & (inner[x] | (side[x] != side[y])) & (np.minimum(size[x], size[y]) * den >= np.maximum(size[x], size[y]) * num)
             x, y, here = x[fit], y[fit], sig[active[fit]]
             if len(x):
-                good = _overlap_bound(size[x], bits[x], size[y], bits[y]) * (den + num) >= (size[x] + size[y]) * num
+                a, b = bits.alone(x, bits, y)
+                good = _overlap_bound(size[x], a, size[y], b) * (den + num) >= (size[x] + size[y]) * num
                 x, y, here = x[good], y[good], here[good]
                 for k in range(0, len(x), 1 << 15):
                     i, j, at = x[k : k + (1 << 15)], y[k : k + (1 << 15)], here[k : k + (1 << 15)]
@@ -440,9 +472,9 @@ def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, step
             active = active[after[active] >= step]
         pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
         give_back()
-        return pd.DataFrame(pairs, columns=["a", "b"])
+        return pa.table([np.ascontiguousarray(pairs[:, k]) for k in range(2)], names=["a", "b"])
 
-    return dealt.groupBy("bucket").applyInPandas(compare, "a long, b long")
+    return dealt.groupBy("bucket").applyInArrow(compare, "a long, b long")
 
 
 def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -59,7 +59,7 @@ def tidy(run: Callable) -> Callable:
     return tidied
 
 
-def chunks(column: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def chunks(column: pa.Array, limit: int = 1 << 19) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first, last, bytes, offsets) of runs of whole texts of about ``limit`` bytes; a longer text stands alone."""
     data, offsets = utf8(column)
     first, n = 0, len(offsets) - 1
