@@ -7,9 +7,11 @@ nodes in one tile.  A passage that many texts share does not make a tile, as a p
 
 A tile is not expanded into rows of pairs.  Its members hang on one of them, first within the task that reads the texts, then
 across tasks; those links are checked, and what they join is done.  In tiles that still hold different components (torn tiles)
-all pairs across components are compared by size and bitmap inside tasks, in blocks of bounded size, and those that pass are
-checked too: no link between different components goes unseen, so the components are exact.  Torn tiles that hold the same
-smallest component go to one bucket, where a node's bitmap stands once however many of them it is in.
+all pairs across components are compared by size and bitmap inside tasks, in blocks of bounded size.  No such pair becomes a row:
+the tasks name the nodes that have one, their shingles are fetched, and a second round intersects the pairs that pass where they
+meet and hands on the links of a spanning forest, one less than a bucket has nodes at most.  No link between different components
+goes unseen, so the components are exact.  Torn tiles that hold the same smallest component go to one bucket, where a node's
+bitmap and shingles stand once however many of them it is in.
 Every check compares the sizes, then bounds the overlap by the bits of hashed bitmaps, then intersects the arrays.
 Each written step is deleted as soon as the steps that read it are written.
 """
@@ -35,6 +37,8 @@ BLOCK = 4096
 BUCKET_BYTES = 8 << 20
 #: Rows of torn tiles with the same smallest component that one bucket takes; what is over goes to further buckets.
 MOST_TOGETHER = 200_000
+#: The same in shingles, and those of a block, where the nodes bring theirs.
+MOST_SHINGLES_TOGETHER, BLOCK_SHINGLES = 1 << 24, 1 << 22
 #: Smallest tiles that a node names, by which two nodes of several torn tiles mostly know the one to meet in.
 SKETCH = 12
 
@@ -346,6 +350,29 @@ def _overlap_bound(x: np.ndarray, a_alone: np.ndarray, y: np.ndarray, b_alone: n
     return np.minimum(x - a_alone, y - b_alone)
 
 
+def reaches(x: np.ndarray, y: np.ndarray, num: int, den: int) -> bool:
+    """Whether two shingle sets reach the threshold."""
+    both = np.concatenate([x, y])
+    both.sort()
+    common = int((both[1:] == both[:-1]).sum())
+    return den * common >= num * (len(both) - common)
+
+
+def _sets(docs: DataFrame, texts: DataFrame, clashes: frozenset, n: int, steps: Steps) -> DataFrame:
+    """(node, shingles) of the texts of ``docs`` (__doc, with repeats)."""
+    wanted = few_ids(steps.write(docs.distinct(), "wanted"))
+
+    @tidy
+    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, _, data, offsets in chunks(batch.column(1)):
+                sets = shingle_sets(data, offsets, n)
+                yield pa.record_batch([pa.array([node_of(s, clashes) if len(s) else None for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "shingles"])
+
+    sets = texts.join(wanted, texts["doc_id"] == wanted["__doc"], "left_semi").mapInArrow(shingles, "node long, shingles binary")
+    return sets.where("node IS NOT NULL").groupBy("node").agg(F.max("shingles").alias("shingles"))
+
+
 def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, clashes: frozenset, n: int, num: int, den: int, steps: Steps) -> DataFrame:
     """Those of ``pairs`` (a, b) whose sets reach the threshold."""
     side = lambda x: nodes.select(F.col("node").alias(x), F.col("size").alias(f"{x}_size"), F.col("bits").alias(f"{x}_bits"), F.col("least").alias(f"{x}_doc"))
@@ -357,14 +384,7 @@ def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, clashes: fro
 
     near = pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(bound, "a long, b long, a_doc long, b_doc long")
     near = steps.write(near, "near-pairs")
-    wanted = few_ids(steps.write(near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")).distinct(), "wanted"))
-
-    @tidy
-    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, _, data, offsets in chunks(batch.column(1)):
-                sets = shingle_sets(data, offsets, n)
-                yield pa.record_batch([pa.array([node_of(s, clashes) if len(s) else None for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["node", "shingles"])
+    sets = _sets(near.select(F.explode(F.array("a_doc", "b_doc")).alias("__doc")), texts, clashes, n, steps)  # both joins read one exchange of it
 
     @tidy
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -372,14 +392,9 @@ def _verified(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, clashes: fro
             keep = np.zeros(batch.num_rows, bool)
             for k in range(batch.num_rows):
                 x, y = (np.frombuffer(batch.column(c)[k].as_py(), np.uint64) for c in (2, 3))
-                both = np.concatenate([x, y])
-                both.sort()
-                common = int((both[1:] == both[:-1]).sum())
-                keep[k] = den * common >= num * (len(both) - common)
+                keep[k] = reaches(x, y, num, den)
             yield pa.record_batch(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep))
 
-    sets = texts.join(wanted, texts["doc_id"] == wanted["__doc"], "left_semi").mapInArrow(shingles, "node long, shingles binary")
-    sets = sets.where("node IS NOT NULL").groupBy("node").agg(F.max("shingles").alias("shingles"))  # both joins read one exchange of it
     side = lambda x: sets.select(F.col("node").alias(x), F.col("shingles").alias(f"{x}_set"))
     full = near.select("a", "b").join(side("a"), "a").join(side("b"), "b").select("a", "b", "a_set", "b_set")
     return steps.write(full.mapInArrow(compare, "a long, b long"), "links-found")
@@ -405,36 +420,48 @@ def _links(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num:
     members = members.join(labels.withColumnRenamed("node", "of_node"), F.col("node") == F.col("of_node"), "left").select("sig", "node", F.coalesce("component", "node").alias("group"))
     members = steps.write(members, "torn-members")
     own = Steps(spark)
-    across = own.write(_pairs_across(members, nodes, num, den, own).distinct(), "pairs-across")
-    rest = across.join(tried, ["a", "b"], "left_anti")
-    links = steps.write(links.union(_verified(rest, nodes, texts, clashes, n, num, den, steps)), "links")
+    near = own.write(_across(members, nodes.select("node", "size", "bits"), num, den, own).select(F.col("a").alias("near")).distinct(), "near-nodes")
+    if near.isEmpty():
+        own.drop()
+        return links
+    near = own.write(nodes.join(near, nodes["node"] == near["near"], "left_semi"), "near-told")
+    sizes = near.select(F.col("node").alias("of_node"), "size")
+    members = own.write(members.join(sizes, members["node"] == sizes["of_node"]).drop("of_node"), "near-members")
+    sets = _sets(near.select(F.col("least").alias("__doc")), texts, clashes, n, own).withColumnRenamed("node", "of_node")
+    near = near.join(sets, near["node"] == sets["of_node"]).select("node", "size", "bits", "shingles")
+    links = steps.write(links.union(_across(members, near, num, den, own).distinct()), "links")
     own.drop()
     return links
 
 
-def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, steps: Steps) -> DataFrame:
-    """(a, b) of one torn tile and different components that sizes and bitmaps let pass, compared inside tasks.
+def _across(members: DataFrame, nodes: DataFrame, num: int, den: int, steps: Steps) -> DataFrame:
+    """What the pairs of one torn tile and different components that sizes and bitmaps let pass tell, compared inside tasks.
 
+    If ``nodes`` (node, size, bits) has no shingles, the nodes of these pairs (``a``, once a bucket; ``b`` is null).  If it has
+    them (and ``members`` the sizes), links (a, b): pairs that no links found before in the task connect are intersected, so
+    those links connect what all pairs of the bucket that reach the threshold connect.
     Torn tiles go to buckets by the smallest component they hold, those of one such component to several if their rows are over
-    MOST_TOGETHER; a bucket has one row a node with the tiles it is in.  Only pairs that pass become rows, once a bucket, and
-    not where the SKETCH smallest tiles of both tell of a smaller one that holds them.  A tile of more than BLOCK members is cut
-    into blocks by a hash of the node, and every two blocks meet in a place of their own, so no task holds more than two blocks
-    of such a tile at once.
+    MOST_TOGETHER; a bucket has one row a node with the tiles it is in.  A pair is left out where the SKETCH smallest tiles of
+    both tell of a smaller one that holds them.  A tile of more than BLOCK members is cut into blocks by a hash of the node, and
+    every two blocks meet in a place of their own, so no task holds more than two blocks of such a tile at once.  Where nodes
+    bring shingles, MOST_SHINGLES_TOGETHER and BLOCK_SHINGLES hold too.
     """
-    spark = members.sparkSession
-    tiles = steps.write(members.groupBy("sig").agg(F.min("group").alias("label"), F.count(F.lit(1)).alias("rows")), "torn-sizes")
-    together = tiles.groupBy(F.col("label").alias("of_label")).agg(F.ceil(F.sum("rows") / MOST_TOGETHER).alias("places")).where("places > 1")
+    spark, full = members.sparkSession, "shingles" in nodes.columns
+    weight = F.sum("size") if full else F.lit(0)
+    tiles = steps.write(members.groupBy("sig").agg(F.min("group").alias("label"), F.count(F.lit(1)).alias("rows"), weight.cast("long").alias("weight")), "torn-sizes")
+    together = tiles.groupBy(F.col("label").alias("of_label")).agg(F.greatest(F.ceil(F.sum("rows") / MOST_TOGETHER), F.ceil(F.sum("weight") / MOST_SHINGLES_TOGETHER)).alias("places")).where("places > 1")
     together = steps.write(together, "torn-labels")
     spread = F.xxhash64("label", F.pmod(F.xxhash64("sig"), F.coalesce("places", F.lit(1))))
-    tiles = steps.write(tiles.join(together, tiles["label"] == together["of_label"], "left").select(F.col("sig").alias("of_sig"), F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"), spread.alias("spot")), "torn-places")
-    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-members.count() // MOST_TOGETHER))
+    tiles = steps.write(tiles.join(together, tiles["label"] == together["of_label"], "left").select(F.col("sig").alias("of_sig"), F.greatest(F.ceil(F.col("rows") / BLOCK), F.ceil(F.col("weight") / BLOCK_SHINGLES)).cast("int").alias("blocks"), spread.alias("spot")), "torn-places")
+    rows, weight = members.agg(F.count(F.lit(1)), F.coalesce(weight, F.lit(0))).first()
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // MOST_TOGETHER), -(-weight // MOST_SHINGLES_TOGETHER))
     dealt = members.join(tiles, members["sig"] == tiles["of_sig"]).withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     place = F.when(F.col("blocks") > 1, F.xxhash64("sig", F.least("own", "other"), F.greatest("own", "other"))).otherwise(0)
     dealt = dealt.select("node", "group", "sig", place.alias("place"), (F.col("own") > F.col("other")).alias("side"), (F.col("own") == F.col("other")).alias("inner"), F.pmod(F.when(F.col("blocks") > 1, place).otherwise(F.col("spot")), F.lit(buckets)).alias("bucket"))
     dealt = dealt.groupBy("node", "group", "bucket", "place", "side", "inner").agg(F.collect_list("sig").alias("sigs"))  # as many as the node has parts at most
     first = members.groupBy(F.col("node").alias("of_node")).agg(F.slice(F.sort_array(F.collect_list("sig")), 1, SKETCH).alias("first"))
-    told = nodes.join(first, nodes["node"] == first["of_node"]).select("of_node", "size", "bits", "first")
+    told = nodes.join(first, nodes["node"] == first["of_node"]).select("of_node", "size", "bits", "first", *["shingles"] * full)
     dealt = dealt.join(told, dealt["node"] == told["of_node"]).drop("of_node")
 
     def compare(rows: pa.Table) -> pa.Table:
@@ -450,12 +477,21 @@ def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, step
         least = np.full((len(rows), SKETCH), -1, np.int64)
         for k, x in enumerate(rows["first"]):
             least[k, : len(x)] = x.values.to_numpy()
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in rows["shingles"]] if full else []
+        own = np.unique(group, return_inverse=True)[1]  # the task's component of each row; ``over`` has what a component hangs on
+        over = np.arange(len(rows))
         last = np.append(np.flatnonzero((place[row[1:]] != place[row[:-1]]) | (sig[1:] != sig[:-1])), len(row) - 1)
         after = np.repeat(last, np.diff(last, prepend=-1)) - np.arange(len(row))  # members of the same tile and place that follow
-        found, active, step = [], np.flatnonzero(after > 0), 1
+        found, known, near, active, step = [], 0, np.zeros(len(rows), bool), np.flatnonzero(after > 0), 1
+
+        def root(c: int) -> int:
+            while over[c] != c:
+                c = over[c]
+            return c
+
         while len(active):
             x, y = row[active], row[active + step]
-            fit = (group[x] != group[y]) & (inner[x] | (side[x] != side[y])) & (np.minimum(size[x], size[y]) * den >= np.maximum(size[x], size[y]) * num)
+            fit = (own[x] != own[y]) & (inner[x] | (side[x] != side[y])) & (np.minimum(size[x], size[y]) * den >= np.maximum(size[x], size[y]) * num)
             x, y, here = x[fit], y[fit], sig[active[fit]]
             if len(x):
                 a, b = bits.alone(x, bits, y)
@@ -465,14 +501,26 @@ def _pairs_across(members: DataFrame, nodes: DataFrame, num: int, den: int, step
                     i, j, at = x[k : k + (1 << 15)], y[k : k + (1 << 15)], here[k : k + (1 << 15)]
                     met = ((least[i][:, :, None] == least[j][:, None, :]).any(axis=2) & (least[i] >= 0) & (least[i] < at[:, None])).any(axis=1)
                     i, j = i[~met], j[~met]
-                    found.append(np.stack([np.minimum(node[i], node[j]), np.maximum(node[i], node[j])], axis=1))
-            if len(found) > 256:
-                found = [np.unique(np.concatenate(found), axis=0)]
+                    if not full:
+                        near[i] = near[j] = True
+                        continue
+                    for r, t in zip(i.tolist(), j.tolist(), strict=True):
+                        p, q = root(own[r]), root(own[t])
+                        if p != q and reaches(sets[r], sets[t], num, den):
+                            over[max(p, q)] = min(p, q)
+                            found.append((min(node[r], node[t]), max(node[r], node[t])))
+                if full and len(found) > known:
+                    known = len(found)
+                    while (over != over[over]).any():
+                        over = over[over]
+                    own = over[own]
             step += 1
             active = active[after[active] >= step]
-        pairs = np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 2), np.int64)
         give_back()
-        return pa.table([np.ascontiguousarray(pairs[:, k]) for k in range(2)], names=["a", "b"])
+        if not full:
+            named = np.unique(node[near])
+            return pa.table([pa.array(named), pa.nulls(len(named), pa.int64())], names=["a", "b"])
+        return pa.table([pa.array([int(x[k]) for x in found], pa.int64()) for k in range(2)], names=["a", "b"])
 
     return dealt.groupBy("bucket").applyInArrow(compare, "a long, b long")
 

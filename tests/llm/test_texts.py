@@ -386,6 +386,41 @@ def test_components_in_many_buckets(spark, monkeypatch):
     assert got == slow_components(texts, 5, 80, 100)
 
 
+def test_large_group_of_near_copies_makes_no_rows_of_pairs(spark, monkeypatch):
+    """Copies of one text, most pairs a little under the threshold: exact components, and rows in proportion to the copies."""
+    rng, written, write = random.Random(11), [], jaccard.Steps.write
+
+    def counted(self, df, name):
+        out = write(self, df, name)
+        written.append((name, out.count()))
+        return out
+
+    monkeypatch.setattr(jaccard.Steps, "write", counted)
+    monkeypatch.setattr(jaccard, "BLOCK", 100)
+    base, texts = [f"w{k}" for k in range(304)], []
+    for a in range(15):
+        for b in range(15):  # four words changed, no two texts in more than one and the same place: similarities of 0.76 and 0.79
+            words = list(base)
+            for k, at in enumerate((a, b, (a + b) % 15, (a + 2 * b) % 15)):
+                words[5 * (15 * k + at) + 4] = f"new{a}x{b}x{k}"
+            texts.append(" ".join(words))
+    texts += [t + " one more" for t in rng.sample(texts, 10)]
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.linked_components(frame(spark, texts), 5, 80, 100).collect()}
+    want = slow_components(texts, 5, 80, 100)
+    assert got == want and len({c for _, c in want.values()}) == 225
+    names = [name for name, _ in written]
+    after = [(name, rows) for name, rows in written[names.index("torn-members") + 1 :] if not name.startswith("torn-") and name != "near-members"]
+    assert after and max(rows for _, rows in after) <= 3 * len(texts), after
+
+
+@pytest.mark.parametrize("limit", ["MOST_SHINGLES_TOGETHER", "BLOCK_SHINGLES"])
+def test_components_with_few_shingles_a_task(spark, monkeypatch, limit):
+    monkeypatch.setattr(jaccard, limit, 300)
+    texts = near_copies(random.Random(6), 25)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.linked_components(frame(spark, texts), 5, 80, 100).collect()}
+    assert got == slow_components(texts, 5, 80, 100)
+
+
 @pytest.mark.parametrize("num", [70, 80, 90, 100])
 def test_tile_guarantee(num):
     """Any pair that reaches the threshold shares a tile."""
