@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Steps, connected_components, drop_rows, few_ids, text_key
-from .textvec import LOWER, SPACED, chunks, give_back, gram_hashes, mix, span_hashes, tidy, word_spans
+from .textvec import LOWER, SPACED, chunks, give_back, gram_hashes, mix, span_hashes, tidy, turn_to, word_spans
 
 #: 64-bit words of a bitmap at most; below that it has two to four bits a shingle.
 MOST_BITMAP_WORDS = 1 << 10
@@ -325,6 +325,7 @@ def _tiles(texts: DataFrame, nodes: DataFrame, clashes: frozenset, n: int, num:
             yield from deal(sigs, nodes)
 
     def meet(rows: pa.Table) -> pa.Table:
+        turn_to(None)
         both = [_unpack(*(x.as_py() for x in parts)) for parts in zip(rows["sigs"], rows["names"], rows["counts"], strict=True)]
         hung = [np.frombuffer(x.as_py(), np.int64).reshape(-1, 3) for x in rows["hung"]]
         links = _star(*(np.concatenate(x) for x in zip(*both, strict=True)))[2]
@@ -465,6 +466,7 @@ def _across(members: DataFrame, nodes: DataFrame, num: int, den: int, steps: Ste
     dealt = dealt.join(told, dealt["node"] == told["of_node"]).drop("of_node")
 
     def compare(rows: pa.Table) -> pa.Table:
+        turn_to(None)
         rows = rows.combine_chunks()
         of = {c: rows[c].to_numpy() for c in ("place", "node", "group", "size", "side", "inner")}
         lists = rows["sigs"].combine_chunks()

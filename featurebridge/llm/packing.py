@@ -7,6 +7,7 @@ import os
 import zlib
 from array import array
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pandas as pd
@@ -16,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialise
-from .textvec import chunks, tidy
+from .textvec import chunks, kept, tidy
 
 CAPACITY = 2048
 GROUP_ROWS = 200_000
@@ -84,16 +85,9 @@ class WordCoder:
         return [self._whole(t.decode()) if r is None else b"".join(map(get, r)) for t, r in zip(texts, runs, strict=True)]
 
 
-_CODERS: dict[int, WordCoder] = {}
-
-
 def coder(vocabulary: str) -> WordCoder:
-    """One coder a worker process and vocabulary."""
-    key = hash(vocabulary)
-    if key not in _CODERS:
-        _CODERS.clear()
-        _CODERS[key] = WordCoder(vocabulary)
-    return _CODERS[key]
+    """One coder a worker process and vocabulary, as long as the process cuts pieces only."""
+    return kept("coder", hash(vocabulary), lambda: WordCoder(vocabulary))
 
 
 def cut_pieces(docs: DataFrame, vocabulary_path: str, capacity: int = CAPACITY, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -105,7 +99,7 @@ def cut_pieces(docs: DataFrame, vocabulary_path: str, capacity: int = CAPACITY,
         vocabulary = docs.sparkSession.sparkContext.broadcast(f.read())
     last_id = array("I", [end_id]).tobytes()
 
-    @tidy
+    @partial(tidy, keeps="coder")
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = coder(vocabulary.value)
         for batch in batches:

@@ -200,6 +200,7 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, bits: int = BITS, cost: floa
 def fit_quality(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_TRAINING_ROWS) -> QualityModel:
     """Fit on at most ``most_rows`` labelled documents outside the held-out fold; features are made on the executors."""
 
+    @tidy
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found: list[np.ndarray] = []

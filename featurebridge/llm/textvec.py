@@ -46,11 +46,34 @@ def give_back() -> None:
         trim(0)
 
 
-def tidy(run: Callable) -> Callable:
-    """A task's function over batches that gives its memory back when the task ends, however it does."""
+_KEPT: dict[tuple[str, int], object] = {}
+
+
+def kept(kind: str, key: int, make: Callable) -> object:
+    """What ``make`` gives, made once a worker process; it stays until a task that does not keep this kind runs there."""
+    if (kind, key) not in _KEPT:
+        _KEPT.clear()
+        _KEPT[kind, key] = make()
+    return _KEPT[kind, key]
+
+
+def turn_to(kind: str | None) -> None:
+    """Drop what tasks of other kinds have left in this worker process, before this one needs the room."""
+    if gone := [k for k in _KEPT if k[0] != kind]:
+        for k in gone:
+            del _KEPT[k]
+        give_back()
+
+
+def tidy(run: Callable, keeps: str | None = None) -> Callable:
+    """A task's function over batches that gives its memory back when the task ends, however it does.
+
+    It begins without what tasks of other kinds keep; what is of the kind that it ``keeps`` itself stays.
+    """
 
     @wraps(run)
     def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        turn_to(keeps)
         try:
             yield from run(batches)
         finally:

@@ -6,10 +6,11 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from featurebridge.llm import decontaminate, jaccard, license_scan, packing, quality, textvec, toxicity
+from featurebridge.llm import common, decontaminate, jaccard, license_scan, packing, quality, textvec, toxicity
 
 ODD = ["", None, " \n\t", "one", "x " * 30_000, "ÄÖ\u0000 ü", "a", "a"]
 
@@ -223,6 +224,33 @@ def test_token_ids_equal_the_tokenizer():
     assert [list(np.frombuffer(b, np.uint32)) for b in own.encode([t.encode() for t in texts])] == [whole.encode(t, add_special_tokens=False).ids for t in texts]
 
 
+def test_other_tasks_drop_what_packing_keeps_in_a_worker(spark):
+    vocabulary = open(packing.default_vocabulary()).read()
+    own = packing.coder(vocabulary)
+    assert list(textvec.tidy(iter, keeps="coder")([1])) == [1] and packing.coder(vocabulary) is own
+    assert list(textvec.tidy(iter)([1])) == [1] and packing.coder(vocabulary) is not own
+    docs = frame(spark, ["one two", "three"] * 20)
+
+    def look(batches):
+        yield from ([pa.record_batch([pa.array([len(packing.kept.__globals__["_KEPT"])])], names=["n"])] if list(batches) else [])
+
+    held = lambda run: {r.n for r in docs.select("doc_id").mapInArrow(run, "n long").collect()}
+    packing.cut_pieces(docs, packing.default_vocabulary()).collect()
+    assert 1 in held(look)
+    assert held(textvec.tidy(look)) == {0}
+
+
+def test_written_steps_reach_python_in_small_batches(spark):
+    def sizes(batches):
+        for b in batches:
+            yield pa.record_batch([pa.array([b.nbytes])], names=["n"])
+
+    name, wide = "spark.sql.execution.arrow.maxBytesPerBatch", spark.range(0, 4000, 1, 1).select(F.repeat(F.lit("x"), 5000).alias("text"))
+    before = spark.conf.get(name)
+    got = [r.n for r in common.materialise(wide.mapInArrow(sizes, "n long"), "sizes").collect()]
+    assert sum(got) >= 20_000_000 and max(got) <= 1.5 * common.BATCH_BYTES and spark.conf.get(name) == before
+
+
 def least_bins(sizes, capacity):
     """Exact, for few items."""
     best = len(sizes)
